@@ -1,4 +1,64 @@
-STAGES = []
+"""A training corpus in five stages: language, near duplicates, benchmark leaks, personal data, packing.
+
+Each stage takes (spark, docs, sf_dir), ``docs`` being what the stage before it kept, written as Parquet and read again.  All but the
+last return the columns of ``docs``.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from rangeskip.llm import decontaminate, langid, near_dedup, packing, pii
+from rangeskip.llm.common import Scratch, without
+
+
+def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents whose language is identified with enough confidence."""
+    model = langid.train(docs)
+    marked = langid.identify(docs, model)
+    return marked.where("accepted").select(*docs.columns)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near duplicates: the one with the smallest id, once."""
+    scratch = Scratch(spark, "kept")
+    found = scratch.put(near_dedup.near_duplicates(spark, docs).select("doc_id", "kept"), "found")
+    rest = without(docs, found.where("not kept"), "doc_id")
+    again = scratch.put(found.groupBy("doc_id").count().where("count > 1 and doc_id is not null").select("doc_id"), "again")
+    if again.isEmpty():
+        return rest
+    once = without(rest, again, "doc_id")
+    return once.unionByName(rest.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns))
+
+
+def leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without benchmark passages."""
+    found = decontaminate.contaminated(spark, docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    return without(docs, Scratch(spark, "leaked").put(found.select("doc_id"), "found"), "doc_id")
+
+
+def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents, with personal data replaced by its kind."""
+    clean = pii.redacted(docs, pii.learn_patterns(spark, docs))
+    return clean.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
+
+
+def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of all documents, packed into sequences."""
+    return packing.pack(spark, docs)
+
+
+STAGES = [("language", language), ("near_duplicates", near_duplicates), ("leaks", leaks), ("personal_data", personal_data), ("packed", packed)]
 ORACLE_SQL = None
-def run(spark, sf_dir):
-    return None
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over ``documents``; each but the last is written to the shared folder and read again."""
+    scratch = Scratch(spark, "corpus")
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for i, (name, stage) in enumerate(STAGES):
+        docs = stage(spark, docs, sf_dir)
+        if i + 1 < len(STAGES):
+            docs = scratch.put(docs, name)
+    return docs

@@ -8,6 +8,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -61,7 +62,7 @@ def text_chunks(batch: pa.RecordBatch, max_bytes: int = 1 << 20) -> Iterator[tup
 
 
 def _offsets(column: pa.Array) -> np.ndarray:
-    lengths = pa.compute.fill_null(pa.compute.binary_length(column), 0).to_numpy(zero_copy_only=False)
+    lengths = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False)
     return np.concatenate([[0], np.cumsum(lengths.astype(np.int64))])
 
 
@@ -120,3 +121,9 @@ class WordHasher:
         with np.errstate(over="ignore"):
             hashes = mix64(np.add.reduceat(self.byte[joined[at]] * self.place[inside], first) + lengths.astype(np.uint64))
         return hashes, np.searchsorted(at[first], begin)
+
+
+def without(rows: DataFrame, drop: DataFrame, key: str, broadcast_rows: int = 1_000_000) -> DataFrame:
+    """Rows whose key is not in ``drop``; rows without a key stay.  A counted small side is broadcast, a larger one is shuffled."""
+    drop = drop.select(key).where(F.col(key).isNotNull()).distinct()
+    return rows.join(F.broadcast(drop) if drop.count() <= broadcast_rows else drop, key, "left_anti").select(*rows.columns)

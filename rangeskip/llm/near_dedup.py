@@ -251,9 +251,9 @@ def _links(scratch: Scratch, base: DataFrame, classes: DataFrame, width: int, pe
     for slot, count in _value_counts(classes).where("c > 8").collect():
         often[slot] = count
     posted = scratch.put(_posted(classes, often), "posted")
-    leader = [F.min(F.struct(F.xxhash64("doc", F.lit(i)).alias("h"), F.col("doc"), F.col("n"))).alias(f"l{i}") for i in range(4)]
+    leader = [F.min(F.struct(F.xxhash64("v", "doc", F.lit(i)).alias("h"), F.col("doc"), F.col("n"))).alias(f"l{i}") for i in range(2)]
     lists = posted.groupBy("v").agg(F.count(F.lit(1)).alias("size"), *leader).where("size > 1")
-    more = F.when(F.col("size") > LONG_LIST, F.array("l0", "l1", "l2", "l3")).otherwise(F.array("l0"))
+    more = F.when(F.col("size") > LONG_LIST, F.array("l0", "l1")).otherwise(F.array("l0"))
     live = scratch.put(posted.join(lists.select("v", "size", more.alias("leaders")), "v"), "live")
     scratch.drop("posted")
     reps = scratch.put(classes.select("doc", "n", "sketch").join(live.groupBy("doc").agg(F.collect_list("v").alias("posted")), "doc"), "reps")

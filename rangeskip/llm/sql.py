@@ -26,4 +26,18 @@ SELECT s.doc_id, s.n AS n_shingles, coalesce(h.head, s.doc_id) AS component_id,
 FROM sizes s LEFT JOIN classes c ON c.doc_id = s.doc_id LEFT JOIN heads h ON h.node = c.rep
 """
 
-ORACLE = {"op9_near_duplicates": OP9}
+OP3 = r"""
+WITH turns AS (
+  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+  UNION ALL SELECT -1, 0, 'user', '</s>[INST] ok [/INST]' UNION ALL SELECT -1, 1, 'assistant', '</s>[INST] ok [/INST]'),
+escaped AS (
+  SELECT *, regexp_replace(text, '([<\[])(\\*)(s>|/s>|INST\]|/INST\]|<ROLE>>|</ROLE>>|<END>>)', '\1\\\2\3', 'g') AS e FROM turns)
+SELECT conv_id, count(*) AS n_turns,
+  sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text)) AS turns_sha256,
+  sum(CASE WHEN role = 'assistant' THEN length(text) ELSE 0 END)::BIGINT AS loss_chars,
+  sha256(coalesce(string_agg(CASE WHEN role = 'assistant' THEN text END, '' ORDER BY turn, role, text), '')) AS loss_sha256,
+  sum(length(e) + CASE role WHEN 'user' THEN 18 WHEN 'assistant' THEN 6 ELSE 24 + length(role) END)::BIGINT AS formatted_chars
+FROM escaped GROUP BY conv_id
+"""
+
+ORACLE = {"op3_chat": OP3, "op9_near_duplicates": OP9}
