@@ -13,7 +13,7 @@ How it stays linear on hot values, exactly:
   up most of a text;
 * each list links its members to a few leaders first.  Most near copies then fall into one component, and only pairs of
   different components that a list still holds together are compared: small lists by a join, long ones in blocks of a
-  fixed size whose pairs never leave the task unless their sketches agree.
+  fixed size, where the full sets are compared and only links that connect something leave the task.
 
 A null text, or one without words, has an empty set and links with nothing.  A null id never links and heads no group.
 Rows that repeat an id are judged each by its own text.
@@ -36,7 +36,7 @@ POSTED_FROM = 32  # lowest values that can be posted
 SHARED = 0.375  # share of them that similar sets have in common at least
 ESTIMATE = 0.5  # of the union's sketch; 6 standard deviations below 0.8
 LONG_LIST = 64
-BLOCK = 256
+BLOCK = 1024
 COUNTERS = 1 << 20
 _TOP = np.uint64(2**64 - 1)
 
@@ -189,39 +189,77 @@ def _with_component(df: DataFrame, comps: DataFrame | None) -> DataFrame:
     return df.join(comps.withColumnRenamed("component", "found"), "doc", "left").withColumn("component", F.coalesce("found", "doc")).drop("found")
 
 
-def _pairs_in_blocks(long_lists: DataFrame, reps: DataFrame) -> DataFrame:
-    """Candidate pairs of different components in long lists, by blocks of a fixed size.
+def _shared_counts(left: list[np.ndarray], right: list[np.ndarray], columns: int = 4096) -> np.ndarray:
+    """Sizes of all intersections of two lists of sets, by products of 0/1 matrices over the values that both sides hold."""
+    a, b = np.concatenate(left), np.concatenate(right)
+    common = np.intersect1d(a, b)
+    out = np.zeros((len(left), len(right)), np.float32)
+
+    def cells(flat: np.ndarray, sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+        rows = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+        at = np.searchsorted(common, flat)
+        real = common[np.minimum(at, len(common) - 1)] == flat if len(common) else np.zeros(len(flat), bool)
+        order = np.argsort(at[real], kind="stable")
+        return rows[real][order], at[real][order]
+
+    (ra, ca), (rb, cb) = cells(a, left), cells(b, right)
+    for low in range(0, len(common), columns):
+        width = min(columns, len(common) - low)
+        sides = []
+        for rows, cols, n in ((ra, ca, len(left)), (rb, cb, len(right))):
+            x, y = np.searchsorted(cols, [low, low + width])
+            dense = np.zeros((n, width), np.float32)
+            dense[rows[x:y], cols[x:y] - low] = 1
+            sides.append(dense)
+        out += sides[0] @ sides[1].T
+    return out
+
+
+def _links_in_blocks(long_lists: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame:
+    """Links between different components in long lists, by blocks of a fixed size.
 
-    A list's members are dealt over blocks by a hash; every two blocks meet in one task group, so each member is copied
-    once for each block of its list, and the pairs are made and judged there.  Only pairs whose sketches agree come out, in
-    the list of the lowest value that both post.
+    A list's members are dealt over blocks by a hash; every two blocks meet in one task group, so each member is copied once for
+    each block of its list.  The full sets of all pairs are compared there, and no more links than connect the group come out.
     """
-    share = F.ceil(F.col("size") / F.lit(BLOCK)).cast("long")
-    own = long_lists.withColumn("blocks", share).withColumn("mine", F.pmod(F.xxhash64("doc"), F.col("blocks")))
+
+    def to_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shingler = Shingler(width)
+        for batch in batches:
+            for a, b in text_chunks(batch):
+                part = batch.slice(a, b - a)
+                yield pa.RecordBatch.from_arrays([part.column("doc"), pa.array([s.tobytes() for s in shingler(_encoded(part.column("text")))], pa.binary())], ["doc", "shingles"])
+
+    sets = texts.join(long_lists.select("doc").distinct(), "doc", "left_semi").select("doc", "text").mapInArrow(to_sets, "doc long, shingles binary")
+    own = long_lists.withColumn("blocks", F.ceil(F.col("size") / F.lit(BLOCK)).cast("long")).withColumn("mine", F.pmod(F.xxhash64("doc"), F.col("blocks")))
     other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("with")
-    dealt = own.select("v", "doc", "n", "component", "mine", other).select("v", "doc", "n", "component", "mine", F.least("mine", "with").alias("i"), F.greatest("mine", "with").alias("j"))
+    dealt = own.select("v", "doc", "component", "mine", other).select("v", "doc", "component", "mine", F.least("mine", "with").alias("i"), F.greatest("mine", "with").alias("j"))
 
     def run(key, x: pd.DataFrame) -> pd.DataFrame:
-        v, i, j = key
-        sk, n, comp, ids = _matrix(x["sketch"]), x["n"].to_numpy(), x["component"].to_numpy(), x["doc"].to_numpy()
-        post = [set(p) for p in x["posted"]]
-        mine = x["mine"].to_numpy()
-        left = np.flatnonzero(mine == i)
-        right = np.flatnonzero(mine == j)
-        found_a, found_b = [], []
-        for row in left:
-            cand = right[(comp[right] != comp[row]) & (10 * np.minimum(n[right], n[row]) >= 8 * np.maximum(n[right], n[row]))]
-            if i == j:
-                cand = cand[ids[cand] < ids[row]]
-            if not len(cand):
-                continue
-            near = cand[estimates(np.broadcast_to(sk[row], (len(cand), K)), sk[cand]) >= ESTIMATE]
-            near = [c for c in near if min(post[row] & post[c]) == v]
-            found_a += [max(ids[row], ids[c]) for c in near]
-            found_b += [min(ids[row], ids[c]) for c in near]
-        return pd.DataFrame({"a": pd.Series(found_a, dtype="int64"), "b": pd.Series(found_b, dtype="int64")})
-
-    return dealt.join(reps.select("doc", "sketch", "posted"), "doc").groupBy("v", "i", "j").applyInPandas(run, "a long, b long").distinct()
+        _, i, j = key
+        mine, comp, ids = x["mine"].to_numpy(), x["component"].to_numpy(), x["doc"].to_numpy()
+        left, right = np.flatnonzero(mine == i), np.flatnonzero(mine == j)
+        made: list[tuple[int, int]] = []
+        if len(left) and len(right) and len(set(comp)) > 1:
+            held = [np.frombuffer(s, np.uint64) for s in x["shingles"]]
+            sizes = np.array([len(s) for s in held])
+            shared = _shared_counts([held[k] for k in left], [held[k] for k in right])
+            near = (100 * shared >= percent * (sizes[left][:, None] + sizes[right][None, :] - shared)) & (comp[left][:, None] != comp[right][None, :])
+            head = {c: c for c in comp.tolist()}
+
+            def find(c: int) -> int:
+                while head[c] != c:
+                    head[c] = c = head[head[c]]
+                return c
+
+            for a, b in np.argwhere(near):
+                p, q = left[a], right[b]
+                u, v = find(int(comp[p])), find(int(comp[q]))
+                if u != v:
+                    head[u] = v
+                    made.append((int(ids[p]), int(ids[q])))
+        return pd.DataFrame(made, columns=["a", "b"]).astype("int64")
+
+    return dealt.join(sets, "doc").groupBy("v", "i", "j").applyInPandas(run, "a long, b long")
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, width: int = 4, percent: int = 80) -> DataFrame:
@@ -256,7 +294,7 @@ def _links(scratch: Scratch, base: DataFrame, classes: DataFrame, width: int, pe
     more = F.when(F.col("size") > LONG_LIST, F.array("l0", "l1")).otherwise(F.array("l0"))
     live = scratch.put(posted.join(lists.select("v", "size", more.alias("leaders")), "v"), "live")
     scratch.drop("posted")
-    reps = scratch.put(classes.select("doc", "n", "sketch").join(live.groupBy("doc").agg(F.collect_list("v").alias("posted")), "doc"), "reps")
+    reps = scratch.put(classes.select("doc", "n", "sketch").join(live.select("doc").distinct(), "doc", "left_semi"), "reps")
     texts = scratch.put(base.select("doc", "text").join(reps.select("doc").hint("shuffle_hash"), "doc", "left_semi").dropDuplicates(["doc"]), "texts")
 
     near_size = F.expr("10 * least(n, m) >= 8 * greatest(n, m)")
@@ -271,9 +309,8 @@ def _links(scratch: Scratch, base: DataFrame, classes: DataFrame, width: int, pe
     x = few.select("v", F.col("doc").alias("a"), "n", F.col("component").alias("ca"))
     y = few.select("v", F.col("doc").alias("b"), F.col("n").alias("m"), F.col("component").alias("cb"))
     crossed = x.join(y, "v").where((F.col("a") > F.col("b")) & (F.col("ca") != F.col("cb")) & near_size).select("a", "b").distinct()
-    rest = _similar_sketches(crossed, reps).union(_pairs_in_blocks(held.where(F.col("size") > LONG_LIST), reps)).distinct()
-    rest = scratch.put(rest.join(led, ["a", "b"], "left_anti"), "rest")
-    second = scratch.put(_confirmed(rest, texts, width, percent), "links2")
+    rest = scratch.put(_similar_sketches(crossed, reps).join(led, ["a", "b"], "left_anti"), "rest")
+    second = scratch.put(_confirmed(rest, texts, width, percent).union(_links_in_blocks(held.where(F.col("size") > LONG_LIST), texts, width, percent)), "links2")
     scratch.drop("texts", "held", "live", "reps")
     return first.union(second)
 
