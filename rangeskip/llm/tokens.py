@@ -14,12 +14,16 @@ window.  A null text counts as empty and is one end-of-document id.
 
 from __future__ import annotations
 
+import json
 import re
 import zlib
 from collections.abc import Iterator
+from itertools import chain
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -35,33 +39,159 @@ def default_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+class PairMerger:
+    """Byte-pair merging of many pieces at once: one row of a matrix each, one merge per row and turn.
+
+    A turn joins the adjacent pair of least rank, the leftmost on ties, which is what the tokenizer library does piece by piece.
+    """
+
+    NONE = np.int32(2**31 - 1)
+    LONGEST = 64  # bytes; longer pieces go to the library one by one
+
+    def __init__(self, spec: dict):
+        vocab, suffix = spec["model"]["vocab"], spec["model"]["end_of_word_suffix"]
+        pairs = [m if isinstance(m, list) else m.split(" ") for m in spec["model"]["merges"]]
+        keys = np.array([(vocab[x] << 16) | vocab[y] for x, y in pairs], np.uint32)
+        order = np.argsort(keys)
+        self.keys, self.rank = keys[order], order.astype(np.int32)
+        self.made = np.array([vocab[x + y] for x, y in pairs], np.int32)
+        self.inner = np.array([vocab[c] for c in BYTE_CHARS], np.int32)
+        self.last = np.array([vocab[c + suffix] for c in BYTE_CHARS], np.int32)
+
+    def ranks(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        key = (x.astype(np.uint32) << np.uint32(16)) | y.astype(np.uint32)
+        at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
+        return np.where((self.keys[at] == key) & (x >= 0) & (y >= 0), self.rank[at], self.NONE)
+
+    def __call__(self, pieces: list[bytes]) -> list[bytes]:
+        """Ids of each piece as bytes of unsigned 16-bit numbers; pieces of 1 to LONGEST bytes."""
+        sizes = np.array([len(x) for x in pieces])
+        out: list[bytes] = [b""] * len(pieces)
+        for low, high in ((0, 8), (8, 12), (12, 16), (16, 24), (24, 40), (40, self.LONGEST)):
+            own = np.flatnonzero((sizes > low) & (sizes <= high))
+            if len(own):
+                ids, lengths = self._merged(b"".join(pieces[i].ljust(high, b"\0") for i in own), sizes[own], high)
+                raw = ids.astype(np.uint16).tobytes()
+                for k, (i, n) in enumerate(zip(own.tolist(), lengths.tolist(), strict=True)):
+                    out[i] = raw[2 * high * k : 2 * (high * k + n)]
+        return out
+
+    def _merged(self, raw: bytes, sizes: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+        letters = np.frombuffer(raw, np.uint8).reshape(-1, width)
+        columns = np.arange(width)
+        ids = np.where(columns < sizes[:, None], self.inner[letters], -1).astype(np.int32)
+        rows = np.arange(len(ids))
+        ids[rows, sizes - 1] = self.last[letters[rows, sizes - 1]]
+        rank = np.full(ids.shape, self.NONE)
+        rank[:, :-1] = self.ranks(ids[:, :-1], ids[:, 1:])
+        done_ids, lengths = ids.copy(), sizes.copy()
+        live = rows
+        while len(live):
+            j = rank.argmin(axis=1)
+            r = rank[np.arange(len(live)), j]
+            go = r < self.NONE
+            if not go.all():
+                done_ids[live[~go]] = ids[~go]
+                live, ids, rank, j, r = live[go], ids[go], rank[go], j[go], r[go]
+                if not len(live):
+                    break
+            lengths[live] -= 1
+            at = np.arange(len(live))
+            source = np.minimum(columns + (columns > j[:, None]), width - 1)
+            ids, rank = np.take_along_axis(ids, source, 1), np.take_along_axis(rank, source, 1)
+            ids[:, -1], rank[:, -1] = -1, self.NONE
+            ids[at, j] = self.made[r]
+            after = np.minimum(j + 1, width - 1)
+            rank[at, j] = self.ranks(ids[at, j], np.where(after > j, ids[at, after], -1))
+            left = np.flatnonzero(j)
+            rank[left, j[left] - 1] = self.ranks(ids[left, j[left] - 1], ids[left, j[left]])
+        return done_ids, lengths
+
+
+def _byte_chars() -> list[str]:
+    """The character that stands for each byte in byte-level vocabularies: itself if printable, else the next free one from 256 on."""
+    plain = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    spare = iter(range(256, 512))
+    return [chr(b) if b in plain else chr(next(spare)) for b in range(256)]
+
+
+BYTE_CHARS = _byte_chars()
+# Fixed value: the tokenizer's own pattern of pieces.
+_PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
+_HIGH = re.compile("[\u0300-\U0010ffff]")
+
+
 class ChunkTokenizer:
     """Ids of whole texts as arrays of unsigned 16-bit numbers; at most ``remembered`` chunks are kept."""
 
-    def __init__(self, path: str, remembered: int = 250_000):
+    def __init__(self, path: str, remembered: int = 1_200_000):
         from tokenizers import Tokenizer
 
+        spec = json.loads(Path(path).read_text())
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         if self.tokenizer.get_vocab_size() > 1 << 16:
             raise ValueError("ids over 16 bits")
+        split = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
+        self.merger = PairMerger(spec) if split == _PIECES.pattern and not spec["model"].get("ignore_merges") else None
         self.known: dict[str, bytes] = {}
         self.remembered = remembered
 
     def chunks(self, text: str) -> list[str]:
+        if not _HIGH.search(text):
+            text = text.lower()  # fewer distinct chunks; higher characters could compose differently when lower-cased first
         return [c for c in _BLANK.split(text) if c] if _ODD.search(text) else text.split()
 
+    def _learn(self, new: list[str]) -> None:
+        """Ids of unknown chunks: pieces by the tokenizer's pattern, merged together; odd chunks by the library."""
+        pieces: dict[bytes, bytes] = {}
+        cut: dict[str, list[bytes]] = {}
+        odd = []
+        for c in new:
+            low = c.lower()
+            if low.isascii() and low.isalpha():
+                own = [low.encode()]
+            elif low.isascii() and low[-1] in ".," and low[:-1].isalpha():
+                own = [low[:-1].encode(), low[-1].encode()]
+            elif self.merger is None or _HIGH.search(c):
+                odd.append(c)
+                continue
+            else:
+                own = [x.encode() for x in _PIECES.findall(low)]
+            if self.merger is None or (len(low) > 20 and any(len(x) > PairMerger.LONGEST for x in own)):
+                odd.append(c)
+                continue
+            cut[c] = own
+            for x in own:
+                pieces[x] = b""
+        if self.merger is not None and pieces:
+            names = list(pieces)
+            pieces = dict(zip(names, self.merger(names), strict=True))
+        for c, own in cut.items():
+            self.known[c] = pieces[own[0]] if len(own) == 1 else b"".join([pieces[x] for x in own])
+        for c, e in zip(odd, self.tokenizer.encode_batch_fast(odd, add_special_tokens=False), strict=True):
+            self.known[c] = np.array(e.ids, np.uint16).tobytes()
+
     def __call__(self, texts: list[str | None]) -> list[np.ndarray]:
         if len(self.known) > self.remembered:
             self.known.clear()
         known, cut = self.known, [self.chunks(t) if t else [] for t in texts]
-        new = list({c for own in cut for c in own if c not in known})
-        for c, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            known[c] = np.array(e.ids, np.uint16).tobytes()
-        return [np.frombuffer(b"".join([known[c] for c in own]), np.uint16) for own in cut]
+        if new := set(chain.from_iterable(cut)).difference(known):
+            self._learn(list(new))
+        return [np.frombuffer(b"".join(map(known.__getitem__, own)), np.uint16) for own in cut]
+
+
+_shared: dict[str, ChunkTokenizer] = {}
+
+
+def tokenizer_of(path: str) -> ChunkTokenizer:
+    """One tokenizer for all tasks of a worker process, so that later tasks find the chunks that earlier ones encoded."""
+    if path not in _shared:
+        _shared[path] = ChunkTokenizer(path)
+    return _shared[path]
 
 
-def groups_of(texts: list, sizes: int = 200) -> Iterator[tuple[int, list]]:
+def groups_of(texts: list, sizes: int = 400) -> Iterator[tuple[int, list]]:
     for at in range(0, len(texts), sizes):
         yield at, texts[at : at + sizes]
 
@@ -129,7 +259,7 @@ def pack_binary(docs: DataFrame, path: str | None = None, length: int = 2048, en
     path = path or default_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = ChunkTokenizer(path)
+        tokenizer = tokenizer_of(path)
         task, made = TaskContext.get().partitionId(), 0
         held: list[tuple[int | None, int, int, np.ndarray]] = []
         size = 0
@@ -192,7 +322,7 @@ def token_pieces(docs: DataFrame, path: str | None = None, length: int = 2048, e
     path = path or default_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = ChunkTokenizer(path)
+        tokenizer = tokenizer_of(path)
         task, seen = TaskContext.get().partitionId(), np.zeros(length + 1, np.int64)
         for batch in batches:
             docs_in = batch.column("doc_id").to_pylist()
