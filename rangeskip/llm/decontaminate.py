@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from .common import Scratch
 
 # Positions that each mask picks of a window of words.
-MASKS = ((0, 1, 2, 4, 7, 8), (0, 1, 3, 4, 6, 8), (0, 2, 3, 5, 6, 7))
+MASKS = ((0, 1, 2, 4, 7, 8), (0, 2, 3, 5, 6, 8))
 SPAN = 9
 WINDOW = 24
 AGREE = 75
@@ -58,17 +58,19 @@ def contaminated(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, win
     known = scratch.put(items.select("item_id", F.explode(F.concat(*wide, *own)).alias("s")).select("s.seed", "item_id", F.col("s.at").alias("item_at")).distinct(), "seeds")
     size = known.count()
 
-    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.transform(words(F.col("text")), lambda x: F.xxhash64(x)).alias("h"))
-    base = base.withColumn("row", F.xxhash64("doc_id", "h"))
-    found = base.select("doc_id", "row", F.explode(F.concat(*wide, *short)).alias("s")).select("doc_id", "row", "s.seed", F.col("s.at").alias("doc_at"))
+    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    base = base.withColumn("row", F.xxhash64("doc_id", "text"))
+    hashed = F.transform(words(F.col("text")), lambda x: F.xxhash64(x)).alias("h")
+    found = base.select("doc_id", "row", hashed).select("doc_id", "row", F.explode(F.concat(*wide, *short)).alias("s")).select("doc_id", "row", "s.seed", F.col("s.at").alias("doc_at"))
     hits = found.join(F.broadcast(known) if size <= BROADCAST_ROWS else known, "seed")
     diagonals = scratch.put(hits.select("doc_id", "row", "item_id", (F.col("doc_at") - F.col("item_at")).alias("shift")).distinct(), "diagonals")
 
-    rows = scratch.put(diagonals.select("doc_id", "row").distinct(), "rows")
-    texts = base.join(F.broadcast(rows) if rows.count() <= BROADCAST_ROWS else rows, ["doc_id", "row"], "left_semi").dropDuplicates(["doc_id", "row"])
+    rows = scratch.put(diagonals.select("row").distinct(), "rows")
+    some = base.join(F.broadcast(rows) if rows.count() <= BROADCAST_ROWS else rows, "row", "left_semi")
+    texts = some.select("row", hashed).dropDuplicates(["row"])
     beside = items.groupBy("item_id").agg(F.first("h").alias("item"))
     small = F.broadcast(beside) if size <= BROADCAST_ROWS else beside
-    pairs = diagonals.join(texts, ["doc_id", "row"]).join(small, "item_id")
+    pairs = diagonals.join(texts, "row").join(small, "item_id")
     same = F.transform("item", lambda x, i: F.coalesce((F.get("h", i + F.col("shift")) == x) & (i + F.col("shift") >= 0), F.lit(False)).cast("int"))
     stretch = F.least(F.lit(window), F.size("same"))
     sums = F.transform(F.sequence(F.lit(1), F.size("same") - F.col("wide") + 1), lambda i: F.aggregate(F.slice("same", i, F.col("wide")), F.lit(0), lambda a, b: a + b))
