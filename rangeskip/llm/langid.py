@@ -115,7 +115,7 @@ def fit(shares: np.ndarray, labels: np.ndarray, langs: tuple[str, ...], dim: int
     return Model(langs, best.embed, layer, bias, best.temperature, float(np.clip(threshold, 0.5 / len(langs), 0.6)))
 
 
-def train(docs: DataFrame, sample: int = 6000) -> Model | None:
+def train(docs: DataFrame, sample: int = 3000) -> Model | None:
     """A model from at most about ``sample`` rows of ``docs`` with text and lang; n-gram shares are computed on the executors."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -123,17 +123,25 @@ def train(docs: DataFrame, sample: int = 6000) -> Model | None:
             for a, b in text_chunks(batch):
                 part = batch.slice(a, b - a)
                 shares = ngram_shares([cleaned(t) for t in part.column("text").to_pylist()]).astype(np.float16)
-                yield pa.RecordBatch.from_arrays([part.column("lang"), pa.array([x.tobytes() for x in shares], pa.binary())], ["lang", "shares"])
+                yield pa.RecordBatch.from_arrays([part.column("key"), part.column("lang"), pa.array([x.tobytes() for x in shares], pa.binary())], ["key", "lang", "shares"])
 
-    rows = bounded_sample(docs.select("doc_id", F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang")).where("text is not null and lang is not null"), "doc_id", sample)
-    got = rows.select("lang", "text").mapInArrow(run, "lang string, shares binary").toArrow()
-    names = got.column("lang").to_pylist()
-    if not names:
+    known = docs.select("doc_id", F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang")).where("text is not null and lang is not null")
+    rows = bounded_sample(known, "doc_id", sample).select(F.xxhash64("doc_id", "text").alias("key"), "lang", "text")
+    got = rows.mapInArrow(run, "key long, lang string, shares binary").toArrow()
+    if not got.num_rows:
         return None
-    order = sorted(range(len(names)), key=lambda i: (names[i], got.column("shares")[i].as_py()))
-    shares = np.stack([np.frombuffer(got.column("shares")[i].as_py(), np.float16) for i in order]).astype(np.float32)
+    # Rows go by a hash of their content, so the model does not depend on how the table is split.
+    order = np.argsort(got.column("key").to_numpy(), kind="stable")
+    names = np.array(got.column("lang").to_pylist(), dtype=object)[order]
+    shares = np.empty((got.num_rows, BUCKETS), np.float32)
+    at = 0
+    for chunk in got.column("shares").chunks:
+        for value in chunk:
+            shares[at] = np.frombuffer(value.as_buffer(), np.float16)
+            at += 1
+    del got
     langs = tuple(sorted(set(names)))
-    return fit(shares, np.array([langs.index(names[i]) for i in order]), langs)
+    return fit(shares[order], np.array([langs.index(n) for n in names]), langs)
 
 
 def identify(docs: DataFrame, model: Model | None) -> DataFrame:
@@ -142,12 +150,14 @@ def identify(docs: DataFrame, model: Model | None) -> DataFrame:
     The whole text is read, nothing else.
     """
     keep = [c for c in docs.columns if c not in ("lang_pred", "score", "accepted")]
-    base = docs.select(*keep).withColumn("__text", F.col("text").cast("string"))
-    fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in base.drop("__text").schema]
+    # A text that is no string is read beside the column that stays.
+    read = "text" if docs.schema["text"].dataType.simpleString() == "string" and "text" in keep else "__text"
+    base = docs.select(*keep) if read == "text" else docs.select(*keep, F.col("text").cast("string").alias("__text"))
+    fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column("__text")
+            texts = batch.column(read)
             whole = batch.select(keep)
             names, scores, good = [], [], []
             for a, b in text_chunks(pa.RecordBatch.from_arrays([texts], ["text"]), 1 << 19):
