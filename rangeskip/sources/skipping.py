@@ -1,7 +1,7 @@
 """A Python data source ``rangeskip``: Parquet partitions behind a saved index, skipped by the filters pushed to it.
 
 Options: ``path`` (folder with one ``part_id=`` folder per partition), ``index`` (a saved index) and ``column`` (the indexed one).  Filter
-push-down needs ``spark.sql.python.filterPushdown.enabled``.  Paths must be readable by pyarrow on driver and executors.
+push-down needs ``spark.sql.python.filterPushdown.enabled``, which ``register`` sets for the session.  Paths must be readable by pyarrow on driver and executors.
 """
 
 from __future__ import annotations
@@ -76,4 +76,5 @@ class SkippingSource(DataSource):
 
 
 def register(spark) -> None:
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     spark.dataSource.register(SkippingSource)

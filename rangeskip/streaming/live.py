@@ -29,6 +29,19 @@ def drain(stream: DataFrame, out: str, checkpoint: str, mode: str = "append") ->
     return stream.sparkSession.read.schema(stream.schema).parquet(out)
 
 
+def drain_complete(stream: DataFrame, out: str, checkpoint: str) -> DataFrame:
+    """The whole result table of an aggregation at the end of its input, open windows included."""
+    last = {"n": -1}
+
+    def batch(df: DataFrame, number: int) -> None:
+        df.write.mode("overwrite").parquet(f"{out}/{number}")
+        last["n"] = max(last["n"], number)
+
+    query = stream.writeStream.outputMode("complete").foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    query.awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).parquet(f"{out}/{last['n']}")
+
+
 def refresh(stream: DataFrame, part: Column, value: Column, index: Index, publish: Callable[[Index, int], Index], checkpoint: str):
     """Signatures OR-ed with every batch's bits; ``publish`` stores an index under the batch number and returns the stored one.
 
@@ -50,9 +63,13 @@ def deduplicated(stream: DataFrame, key: str, delay: str = "2 hours") -> DataFra
     return stream.withWatermark("ts", delay).dropDuplicatesWithinWatermark([key])
 
 
-def popularity(stream: DataFrame, window: str = "1 hour", slide: str | None = "10 minutes", delay: str = "2 hours") -> DataFrame:
-    """(start, at, d): the difference array of popularity for every window of a stream of predicates (lo, hi, ts)."""
-    edges = stream.withWatermark("ts", delay).select("ts", F.explode(F.array(F.struct(F.col("lo").alias("at"), F.lit(1).alias("d")), F.struct((F.col("hi") + 1).alias("at"), F.lit(-1).alias("d")))).alias("e"))
+def popularity(stream: DataFrame, window: str = "1 hour", slide: str | None = "10 minutes", delay: str | None = "2 hours") -> DataFrame:
+    """(start, at, d): the difference array of popularity for every window of a stream of predicates (lo, hi, ts).
+
+    ``delay`` is None for a stream that has a watermark already, such as a deduplicated one.
+    """
+    marked = stream.withWatermark("ts", delay) if delay else stream
+    edges = marked.select("ts", F.explode(F.array(F.struct(F.col("lo").alias("at"), F.lit(1).alias("d")), F.struct((F.col("hi") + 1).alias("at"), F.lit(-1).alias("d")))).alias("e"))
     spans = F.window("ts", window, slide) if slide else F.window("ts", window)
     return edges.groupBy(spans.alias("w"), F.col("e.at").alias("at")).agg(F.sum("e.d").alias("d")).select(F.col("w.start").alias("start"), "at", "d")
 
