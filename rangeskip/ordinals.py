@@ -20,7 +20,6 @@ EPOCH = "1970-01-01 00:00:00"
 KINDS = ("int", "date", "timestamp", "timestamp_ntz", "decimal", "grid", "double", "string", "boolean", "interval")
 
 
-@F.arrow_udf(T.LongType())
 def _double_bits(x: pa.Array) -> pa.Array:
     raw = x.to_numpy(zero_copy_only=False).astype(np.float64) + 0.0  # one zero
     bits = np.where(np.isnan(raw), np.float64(np.nan), raw).view(np.int64)
@@ -53,7 +52,7 @@ def encode(col: Column, kind: str, quantum: float | None = None, scale: int | No
     if kind == "grid":
         return F.round(col * F.lit(1.0 / float(quantum or 1.0))).cast("bigint")
     if kind == "double":
-        return _double_bits(col.cast("double"))
+        return F.arrow_udf(_double_bits, T.LongType())(col.cast("double"))
     if kind == "string":
         return F.conv(F.rpad(F.hex(F.substring(col.cast("string").cast("binary"), 1, 7)), 14, "0"), 16, 10).cast("bigint")
     if kind == "boolean":

@@ -563,22 +563,23 @@ def _fpr_sql(grouping: str) -> str:
     return _with(*parts) + f", j AS (SELECT * FROM e_hot UNION ALL SELECT * FROM e_point) SELECT log, year, count(*) FILTER (keep AND NOT hit) AS false_hits, count(*) FILTER (NOT hit) AS empty FROM j GROUP BY {grouping}"
 
 
-_FPR = (F.count_if(F.col("keep") & ~F.col("hit")).alias("false_hits"), F.count_if(~F.col("hit")).alias("empty"))
+def _false_hits():
+    return F.count_if(F.col("keep") & ~F.col("hit")).alias("false_hits"), F.count_if(~F.col("hit")).alias("empty")
 
 
 @add("fpr_cube", _fpr_sql("CUBE (log, year)"))
 def fpr_cube(spark, sf_dir):
-    return _fpr_base(spark, sf_dir).cube("log", "year").agg(*_FPR)
+    return _fpr_base(spark, sf_dir).cube("log", "year").agg(*_false_hits())
 
 
 @add("fpr_rollup", _fpr_sql("ROLLUP (log, year)"))
 def fpr_rollup(spark, sf_dir):
-    return _fpr_base(spark, sf_dir).rollup("log", "year").agg(*_FPR)
+    return _fpr_base(spark, sf_dir).rollup("log", "year").agg(*_false_hits())
 
 
 @add("fpr_grouping_sets", _fpr_sql("GROUPING SETS ((log), (year))"))
 def fpr_grouping_sets(spark, sf_dir):
-    return _fpr_base(spark, sf_dir).groupingSets([["log"], ["year"]], "log", "year").agg(*_FPR)
+    return _fpr_base(spark, sf_dir).groupingSets([["log"], ["year"]], "log", "year").agg(*_false_hits())
 
 
 # Sweeps of the experiments
