@@ -47,6 +47,7 @@ CASES = {
     "price": Case("orders", "o_orderdate", "month", "o_totalprice", "grid", "strftime(o_orderdate, '%Y-%m')", _cents("o_totalprice")),
     "md5": Case("orders", "o_orderdate", "month", "o_orderkey", "md5", "strftime(o_orderdate, '%Y-%m')", "CAST('0x' || substr(md5(CAST(o_orderkey AS VARCHAR)), 1, 15) AS BIGINT)", "observed"),
     "partkey": Case("lineitem", "l_shipdate", "month", "l_partkey", "int", "strftime(l_shipdate, '%Y-%m')", "l_partkey"),
+    "partyear": Case("lineitem", "l_shipdate", "year", "l_partkey", "int", "strftime(l_shipdate, '%Y')", "l_partkey"),
     "lineorder": Case("lineitem", "l_shipdate", "month", "l_orderkey", "int", "strftime(l_shipdate, '%Y-%m')", "l_orderkey"),
     "eventvalue": Case("events", "ts", "day", "value", "grid", "strftime(ts, '%Y-%m-%d')", _cents("value")),
     "eventuser": Case("events", "ts", "hour", "user_id", "int", "strftime(ts, '%Y-%m-%d %H')", "user_id"),

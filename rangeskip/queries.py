@@ -609,27 +609,30 @@ add("bits_sweep_eventvalue")(partial(bits_sweep, "eventvalue"))
 add("bits_sweep_orderkey")(partial(bits_sweep, "orderkey"))
 
 
-@add("rows_sweep")
-def rows_sweep(spark, sf_dir):
+def rows_sweep(case: str, key: str, spark, sf_dir):
     """(tenths, n_rows, unmerged, merged): normalised cost on growing row fractions over one fixed domain."""
-    c = CASES["eventvalue"]
+    c = CASES[case]
     rows = c.rows(spark, sf_dir)
-    whole = start(spark, sf_dir, "eventvalue", "hot")
+    whole = start(spark, sf_dir, case, "hot")
     out = None
     for tenths in (1, 2, 4, 6, 8, 10):
-        some = rows.where(F.col("event_id") % 10 < tenths)
-        values = gaps.value_sets(some, c.part_column(), c.value_column())
+        some = rows.where(F.col(key) % 10 < tenths)
+        values = scan.stored(gaps.value_sets(some, c.part_column(), c.value_column()))
         massed = gaps.with_mass(values, whole.steps)
         st = scan.stored(compaction.stats(directory.disjoint(directory.raw(subranges.largest_gap(massed, 4)), "elementary"), massed, whole.steps).where(F.size("active") > 0))
-        parts = values.select("part_id").distinct().count()
-        args = (parts, workload.LOG_IDS, whole.universe)
+        args = (values.select("part_id").distinct().count(), workload.LOG_IDS, whole.universe)
         a = measures.directory_cost(st, *args).select(F.col("normalised").alias("unmerged"))
-        z = measures.directory_cost(compaction.ranges_of(compaction.greedy(st, 64)), *args).select(F.col("normalised").alias("merged"))
+        z = measures.directory_cost(compaction.ranges_of(compaction.greedy(st, 16)), *args).select(F.col("normalised").alias("merged"))
         row = some.agg(F.count(F.lit(1)).alias("n_rows")).crossJoin(a).crossJoin(z).select(F.lit(tenths).alias("tenths"), "n_rows", "unmerged", "merged")
         out = row if out is None else out.union(row)
     return out
 
 
+# Yearly partitions fill up as rows grow, so holes vanish; daily event values stay sparse, so holes first grow in number.
+add("rows_sweep")(partial(rows_sweep, "partyear", "l_orderkey"))
+add("rows_sweep_sparse")(partial(rows_sweep, "eventvalue", "event_id"))
+
+
 @add("method_comparison")
 def method_comparison(spark, sf_dir):
     """(log, method, rate, rate_of_kept): false-positive rates of all methods under three logs."""
