@@ -13,8 +13,18 @@ from rangeskip.llm import decontaminate, langid, near_dedup, packing, pii
 from rangeskip.llm.common import Scratch, without
 
 
+ARROW_ROWS = 1000
+
+
+def bounded_batches(spark: SparkSession) -> None:
+    """Whole texts go to Python workers in small batches: stages return plans, so this has to hold until they are written."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    spark.conf.set(key, min(ARROW_ROWS, int(spark.conf.get(key)) or ARROW_ROWS))
+
+
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose language is identified with enough confidence."""
+    bounded_batches(spark)
     model = langid.train(docs)
     marked = langid.identify(docs, model)
     return marked.where("accepted").select(*docs.columns)
@@ -22,6 +32,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near duplicates: the one with the smallest id, once."""
+    bounded_batches(spark)
     scratch = Scratch(spark, "kept")
     found = scratch.put(near_dedup.near_duplicates(spark, docs).select("doc_id", "kept"), "found")
     rest = without(docs, found.where("not kept"), "doc_id")
@@ -40,12 +51,14 @@ def leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, with personal data replaced by its kind."""
+    bounded_batches(spark)
     clean = pii.redacted(docs, pii.learn_patterns(spark, docs))
     return clean.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of all documents, packed into sequences."""
+    bounded_batches(spark)
     return packing.pack(spark, docs)
 
 

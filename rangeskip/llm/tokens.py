@@ -124,7 +124,7 @@ _HIGH = re.compile("[\u0300-\U0010ffff]")
 class ChunkTokenizer:
     """Ids of whole texts as arrays of unsigned 16-bit numbers; at most ``remembered`` chunks are kept."""
 
-    def __init__(self, path: str, remembered: int = 1_200_000):
+    def __init__(self, path: str, remembered: int = 500_000):
         from tokenizers import Tokenizer
 
         spec = json.loads(Path(path).read_text())
