@@ -86,7 +86,7 @@ def fit(shares: np.ndarray, labels: np.ndarray, langs: tuple[str, ...], dim: int
     apart, learn = shuffled[: len(labels) // 5], shuffled[len(labels) // 5 :]
     embed, layer, bias = rng.normal(0, 0.1, (BUCKETS, dim)).astype(np.float32), rng.normal(0, 0.1, (dim, len(langs))).astype(np.float32), np.zeros(len(langs), np.float32)
     # Buckets are weighted by how much they vary; rare ones would else learn too slowly.
-    weight = (1 / np.sqrt(shares[learn].mean(axis=0) + 1e-4)).astype(np.float32)
+    weight = (1 / np.sqrt(shares.mean(axis=0) + 1e-4)).astype(np.float32)
     for epoch in range(epochs):
         step = rate * (1 - epoch / epochs)
         for rows in np.array_split(rng.permutation(learn), max(1, len(learn) // 32)):
@@ -132,16 +132,15 @@ def train(docs: DataFrame, sample: int = 3000) -> Model | None:
         return None
     # Rows go by a hash of their content, so the model does not depend on how the table is split.
     order = np.argsort(got.column("key").to_numpy(), kind="stable")
+    place = np.empty(len(order), np.int64)
+    place[order] = np.arange(len(order))
     names = np.array(got.column("lang").to_pylist(), dtype=object)[order]
     shares = np.empty((got.num_rows, BUCKETS), np.float32)
-    at = 0
-    for chunk in got.column("shares").chunks:
-        for value in chunk:
-            shares[at] = np.frombuffer(value.as_buffer(), np.float16)
-            at += 1
+    for at, value in zip(place, (v for chunk in got.column("shares").chunks for v in chunk), strict=True):
+        shares[at] = np.frombuffer(value.as_buffer(), np.float16)
     del got
     langs = tuple(sorted(set(names)))
-    return fit(shares[order], np.array([langs.index(n) for n in names]), langs)
+    return fit(shares, np.array([langs.index(n) for n in names]), langs)
 
 
 def identify(docs: DataFrame, model: Model | None) -> DataFrame:

@@ -109,9 +109,28 @@ def estimates(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return shared / np.maximum(1, np.minimum(K, rank[:, -1]))
 
 
-def _posted(reps: DataFrame, often: np.ndarray) -> DataFrame:
+def _frequent(counts: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Slots whose count stands out, ascending, and their counts; others count as equally rare.
+
+    Slots stand out at four times the mean and more, so there are at most a quarter of COUNTERS, and mostly few.
+    """
+    mean = (counts.agg(F.sum("c").alias("c")).collect()[0]["c"] or 0) / COUNTERS
+    got = counts.where(F.col("c") > 4 * mean + 8).toArrow()
+    slots, often = got.column("slot").to_numpy(), got.column("c").to_numpy()
+    order = np.argsort(slots)
+    return slots[order], often[order]
+
+
+def _posted(reps: DataFrame, slots: np.ndarray, counts: np.ndarray) -> DataFrame:
     """(value, doc, n) of the values that a representative posts: the rarest, ties by value."""
 
+    def how_often(values: np.ndarray) -> np.ndarray:
+        if not len(slots):
+            return np.zeros(len(values), np.int64)
+        slot = (values & np.uint64(COUNTERS - 1)).astype(np.int64)
+        at = np.minimum(np.searchsorted(slots, slot), len(slots) - 1)
+        return np.where(slots[at] == slot, counts[at], 0)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             docs, sizes = batch.column("doc").to_numpy(), batch.column("n").to_numpy()
@@ -119,7 +138,7 @@ def _posted(reps: DataFrame, often: np.ndarray) -> DataFrame:
             for x in batch.column("sketch").to_pylist():
                 own = np.frombuffer(x, np.uint64)[:POSTED_FROM]
                 keep = len(own) - max(1, int(SHARED * len(own))) + 1 if len(own) else 0
-                values.append(own[np.lexsort((own, often[own & np.uint64(COUNTERS - 1)]))[:keep]])
+                values.append(own[np.lexsort((own, how_often(own)))[:keep]])
                 counts.append(keep)
             if docs.size:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(values).view(np.int64)), pa.array(np.repeat(docs, counts)), pa.array(np.repeat(sizes, counts))], ["v", "doc", "n"])
@@ -285,15 +304,12 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, width: int = 4, percen
 
 def _links(scratch: Scratch, base: DataFrame, classes: DataFrame, width: int, percent: int) -> DataFrame:
     """Confirmed links between classes: enough of them to connect every group."""
-    often = np.zeros(COUNTERS, np.int64)
-    for slot, count in _value_counts(classes).where("c > 8").collect():
-        often[slot] = count
-    posted = scratch.put(_posted(classes, often), "posted")
+    posted = scratch.put(_posted(classes, *_frequent(scratch.put(_value_counts(classes), "counts"))), "posted")
     leader = [F.min(F.struct(F.xxhash64("v", "doc", F.lit(i)).alias("h"), F.col("doc"), F.col("n"))).alias(f"l{i}") for i in range(2)]
     lists = posted.groupBy("v").agg(F.count(F.lit(1)).alias("size"), *leader).where("size > 1")
     more = F.when(F.col("size") > LONG_LIST, F.array("l0", "l1")).otherwise(F.array("l0"))
     live = scratch.put(posted.join(lists.select("v", "size", more.alias("leaders")), "v"), "live")
-    scratch.drop("posted")
+    scratch.drop("posted", "counts")
     reps = scratch.put(classes.select("doc", "n", "sketch").join(live.select("doc").distinct(), "doc", "left_semi"), "reps")
     texts = scratch.put(base.select("doc", "text").join(reps.select("doc").hint("shuffle_hash"), "doc", "left_semi").dropDuplicates(["doc"]), "texts")
 
