@@ -59,7 +59,7 @@ def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of all documents, packed into sequences."""
     bounded_batches(spark)
-    return packing.pack(spark, docs)
+    return packing.pack(spark, docs, remembered=300_000)
 
 
 STAGES = [("language", language), ("near_duplicates", near_duplicates), ("leaks", leaks), ("personal_data", personal_data), ("packed", packed)]

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import Scratch
-from .tokens import token_pieces
+from .tokens import REMEMBERED, token_pieces
 
 
 class Knapsack:
@@ -125,10 +125,10 @@ def plan(histogram: np.ndarray, capacity: int) -> Plan:
     return Plan(*columns, used)
 
 
-def pack(spark: SparkSession, docs: DataFrame, path: str | None = None, capacity: int = 2048, end_id: int = 0) -> DataFrame:
+def pack(spark: SparkSession, docs: DataFrame, path: str | None = None, capacity: int = 2048, end_id: int = 0, remembered: int = REMEMBERED) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset: one row per piece of every row of ``docs``."""
     scratch = Scratch(spark, "packing")
-    pieces = scratch.put(token_pieces(docs, path, capacity, end_id), "pieces")
+    pieces = scratch.put(token_pieces(docs, path, capacity, end_id, remembered), "pieces")
     counts = scratch.put(pieces.groupBy("length", "task").agg(F.count(F.lit(1)).alias("n")), "counts")
     histogram = np.zeros(capacity + 1, np.int64)
     for n, c in counts.groupBy("length").agg(F.sum("n")).collect():

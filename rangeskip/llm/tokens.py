@@ -39,6 +39,9 @@ def default_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+REMEMBERED = 1_200_000  # chunks that a worker process keeps
+
+
 class PairMerger:
     """Byte-pair merging of many pieces at once: one row of a matrix each, one merge per row and turn.
 
@@ -122,9 +125,9 @@ _HIGH = re.compile("[\u0300-\U0010ffff]")
 
 
 class ChunkTokenizer:
-    """Ids of whole texts as arrays of unsigned 16-bit numbers; at most ``remembered`` chunks are kept."""
+    """Ids of whole texts as arrays of unsigned 16-bit numbers; at most ``remembered`` chunks are kept, of about 200 bytes each."""
 
-    def __init__(self, path: str, remembered: int = 500_000):
+    def __init__(self, path: str, remembered: int = REMEMBERED):
         from tokenizers import Tokenizer
 
         spec = json.loads(Path(path).read_text())
@@ -144,37 +147,38 @@ class ChunkTokenizer:
 
     def _learn(self, new: list[str]) -> None:
         """Ids of unknown chunks: pieces by the tokenizer's pattern, merged together; odd chunks by the library."""
-        pieces: dict[bytes, bytes] = {}
-        cut: dict[str, list[bytes]] = {}
-        odd = []
-        for c in new:
-            low = c.lower()
-            if low.isascii() and low.isalpha():
-                own = [low.encode()]
-            elif low.isascii() and low[-1] in ".," and low[:-1].isalpha():
-                own = [low[:-1].encode(), low[-1].encode()]
-            elif self.merger is None or _HIGH.search(c):
+        known, merger = self.known, self.merger
+        if merger is None:
+            self._by_library(new)
+            return
+        most = PairMerger.LONGEST
+        words = [c for c in new if c.isascii() and c.isalpha() and len(c) <= most]
+        rest = set(new).difference(words)
+        ended = [c for c in rest if c[-1] in ".," and (w := c[:-1]).isascii() and w.isalpha() and len(w) <= most]
+        cut, odd = {}, []
+        for c in rest.difference(ended):
+            own = [] if _HIGH.search(c) else [x.encode() for x in _PIECES.findall(c.lower())]
+            if not own or max(map(len, own)) > most:
                 odd.append(c)
-                continue
             else:
-                own = [x.encode() for x in _PIECES.findall(low)]
-            if self.merger is None or (len(low) > 20 and any(len(x) > PairMerger.LONGEST for x in own)):
-                odd.append(c)
-                continue
-            cut[c] = own
-            for x in own:
-                pieces[x] = b""
-        if self.merger is not None and pieces:
-            names = list(pieces)
-            pieces = dict(zip(names, self.merger(names), strict=True))
-        for c, own in cut.items():
-            self.known[c] = pieces[own[0]] if len(own) == 1 else b"".join([pieces[x] for x in own])
-        for c, e in zip(odd, self.tokenizer.encode_batch_fast(odd, add_special_tokens=False), strict=True):
+                cut[c] = own
+        names = [c.lower().encode() for c in words]
+        cores = [c[:-1].lower().encode() for c in ended]
+        every = list({*names, *cores, *chain.from_iterable(cut.values()), b".", b","})
+        pieces = dict(zip(every, merger(every), strict=True))
+        known.update(zip(words, map(pieces.__getitem__, names), strict=True))
+        marks = {".": pieces[b"."], ",": pieces[b","]}
+        known.update((c, pieces[core] + marks[c[-1]]) for c, core in zip(ended, cores, strict=True))
+        known.update((c, b"".join([pieces[x] for x in own])) for c, own in cut.items())
+        self._by_library(odd)
+
+    def _by_library(self, chunks: list[str]) -> None:
+        for c, e in zip(chunks, self.tokenizer.encode_batch_fast(chunks, add_special_tokens=False), strict=True):
             self.known[c] = np.array(e.ids, np.uint16).tobytes()
 
     def __call__(self, texts: list[str | None]) -> list[np.ndarray]:
         if len(self.known) > self.remembered:
-            self.known.clear()
+            self.known = {}
         known, cut = self.known, [self.chunks(t) if t else [] for t in texts]
         if new := set(chain.from_iterable(cut)).difference(known):
             self._learn(list(new))
@@ -184,10 +188,11 @@ class ChunkTokenizer:
 _shared: dict[str, ChunkTokenizer] = {}
 
 
-def tokenizer_of(path: str) -> ChunkTokenizer:
+def tokenizer_of(path: str, remembered: int = REMEMBERED) -> ChunkTokenizer:
     """One tokenizer for all tasks of a worker process, so that later tasks find the chunks that earlier ones encoded."""
     if path not in _shared:
         _shared[path] = ChunkTokenizer(path)
+    _shared[path].remembered = remembered
     return _shared[path]
 
 
@@ -249,17 +254,17 @@ def pieces_of(total: int, length: int) -> list[tuple[int, int]]:
     return [(s, min(length, total - s)) for s in range(0, total, length)]
 
 
-def pack_binary(docs: DataFrame, path: str | None = None, length: int = 2048, end_id: int = 0, window: int = 4_000_000) -> DataFrame:
+def pack_binary(docs: DataFrame, path: str | None = None, length: int = 2048, end_id: int = 0, window: int = 4_000_000, remembered: int = REMEMBERED) -> DataFrame:
     """One row per packed sequence: sequence_id, ids (little-endian unsigned 16-bit, as one binary row of the matrix), n_ids,
     cu_seqlens (cumulative segment lengths from 0 to n_ids), position_resets (where position ids start at 0 again), doc_ids, pieces and
     starts (of the segments in their documents).
 
-    ``window`` bounds the ids that one task holds.  Rows are not padded; ``matrix`` pads them.
+    ``window`` bounds the ids that one task holds, ``remembered`` the chunks that a worker process keeps.  Rows are not padded; ``matrix`` pads them.
     """
     path = path or default_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = tokenizer_of(path)
+        tokenizer = tokenizer_of(path, remembered)
         task, made = TaskContext.get().partitionId(), 0
         held: list[tuple[int | None, int, int, np.ndarray]] = []
         size = 0
@@ -316,13 +321,13 @@ def matrix(rows: list, length: int = 2048, fill: int = 0) -> tuple[np.ndarray, n
     return ids, positions
 
 
-def token_pieces(docs: DataFrame, path: str | None = None, length: int = 2048, end_id: int = 0) -> DataFrame:
+def token_pieces(docs: DataFrame, path: str | None = None, length: int = 2048, end_id: int = 0, remembered: int = REMEMBERED) -> DataFrame:
     """One row per piece of each document: doc_id, piece, start, length, ids_crc32, and (task, place), a key of the piece's length:
     its place among the pieces of that length that the task made."""
     path = path or default_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = tokenizer_of(path)
+        tokenizer = tokenizer_of(path, remembered)
         task, seen = TaskContext.get().partitionId(), np.zeros(length + 1, np.int64)
         for batch in batches:
             docs_in = batch.column("doc_id").to_pylist()
