@@ -141,11 +141,12 @@ def places(docs: DataFrame, patterns: frozenset[str]) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last = {p.rsplit(" ", 1)[-1] for p in patterns}
+        paired = {p.rsplit(" ", 1)[-1] for p in patterns if " " in p}
         total: Counter = Counter()
         seen: dict[str, str] = {}  # raw word -> its pattern word, or nothing if no pattern ends with it
 
         def cue(raw: str) -> str:
-            if len(seen) > 300_000:
+            if len(seen) > 150_000:
                 seen.clear()
             return seen.setdefault(raw, b if (b := _word(raw)) in last else "")
 
@@ -154,12 +155,13 @@ def places(docs: DataFrame, patterns: frozenset[str]) -> DataFrame:
                 raw = text.split() if text else []
                 for i in [i for i, w in enumerate(raw) if (seen[w] if w in seen else cue(w))]:
                     b = seen[raw[i]] if raw[i] in seen else cue(raw[i])
-                    total[b] += 1
-                    a = next((x for x in map(_word, reversed(raw[max(0, i - 3) : i])) if x), "")
-                    if a:
-                        total[f"{a} {b}"] += 1
-        kept = [(p, c) for p, c in total.items() if p in patterns]
-        yield pa.RecordBatch.from_arrays([pa.array([p for p, _ in kept], pa.string()), pa.array([c for _, c in kept], pa.int64())], ["pattern", "places"])
+                    if b in patterns:
+                        total[b] += 1
+                    if b in paired:
+                        a = next((x for x in map(_word, reversed(raw[max(0, i - 3) : i])) if x), "")
+                        if (pair := f"{a} {b}") in patterns:
+                            total[pair] += 1
+        yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.string()), pa.array(list(total.values()), pa.int64())], ["pattern", "places"])
 
     return docs.select(F.col("text").cast("string").alias("text")).mapInArrow(run, "pattern string, places long").groupBy("pattern").agg(F.sum("places").alias("places"))
 
