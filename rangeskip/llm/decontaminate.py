@@ -1,14 +1,17 @@
-"""Benchmark decontamination by spaced seeds, with DataFrame functions only.
+"""Benchmark decontamination by seeds that lose nothing, with DataFrame functions only.
 
-Words are runs of letters and digits, lower-cased.  Fixed masks pick some positions of a window of words; the hash of the
-picked words is a seed.  Seeds of all windows of documents meet those of benchmark items, so a hit stands any substitution at
-the other positions.  Each hit fixes a diagonal, that is, which word of the document stands against which of the item.  The words
-around the hit are then compared along it: a document is contaminated if a stretch of ``window`` words (or all of a shorter item)
-agrees at ``agree`` hundredths of its positions or more.
+Words are runs of letters and digits, lower-cased.  A document is contaminated if, on some diagonal, that is, with each word of
+it against one of an item, a stretch of ``window`` words (or all of a shorter item) agrees at ``agree`` hundredths of its
+positions or more.
 
-Nulls, empty texts, and texts shorter than the shortest mask have no seeds and are never contaminated.  Items of fewer words than
-a mask spans are found by a seed of all their words.  Repeated documents are judged each by its own row's text; rows that
-repeat a doc_id give one row if any of them is contaminated.
+A stretch of w words that may differ at k holds at most k + 1 runs of equal words, so its longest run has at least
+(w - k) / (k + 1) of them, rounded up.  Runs of so many words, three at most, are the seeds of an item; by default it is three,
+but two for items of 2, 4, 5 or 8 words and one for a single word.  Each of the k words takes a seed of q words from at most q places, so
+w + 1 - q - k * q places still hit, and only diagonals with as many hits are compared.  Both bounds are exact: every stretch
+that the rule accepts is found, for items of any length.
+
+Nulls and texts without letters and digits have no seeds and are never contaminated.  Repeated documents are judged each by its own
+row's text; rows that repeat a doc_id give one row if any of them is contaminated.
 """
 
 from __future__ import annotations
@@ -18,9 +21,9 @@ from pyspark.sql import functions as F
 
 from .common import Scratch
 
-# Positions that each mask picks of a window of words.
-MASKS = ((0, 1, 2, 4, 7, 8), (0, 2, 3, 5, 6, 8))
-SPAN = 9
+# Positions that each mask takes of a window of words, runs of one to three; items of SPAN words or more have seeds.
+MASKS = ((0,), (0, 1), (0, 1, 2))
+SPAN = 1
 WINDOW = 24
 AGREE = 75
 BROADCAST_ROWS = 1_000_000  # of three or four numbers; larger sides are joined by a shuffle
@@ -34,36 +37,40 @@ def words(text: Column) -> Column:
 
 def seeds(hashed: Column, mask: int) -> Column:
     """(seed, at) for each window of an array of hashed words; the mask's number is hashed with them."""
-    last = F.size(hashed) - F.lit(SPAN)
+    last = F.size(hashed) - F.lit(len(MASKS[mask]))
     made = F.transform(F.sequence(F.lit(0), last), lambda i: F.struct(F.xxhash64(F.lit(mask), *(F.get(hashed, i + p) for p in MASKS[mask])).alias("seed"), i.alias("at")))
     return F.when(last >= 0, made).otherwise(F.array().cast("array<struct<seed:bigint,at:int>>"))
 
 
-def short_seeds(hashed: Column, length: int) -> Column:
-    """(seed, at) for each run of exactly ``length`` words, for items that no mask fits."""
-    last = F.size(hashed) - F.lit(length)
-    made = F.transform(F.sequence(F.lit(0), last), lambda i: F.struct(F.xxhash64(F.lit(-length), *(F.get(hashed, i + p) for p in range(length))).alias("seed"), i.alias("at")))
-    return F.when(last >= 0, made).otherwise(F.array().cast("array<struct<seed:bigint,at:int>>"))
+def bounds(wide: int, agree: int) -> tuple[int, int]:
+    """Mask of a stretch of ``wide`` words, and the hits that any accepted stretch has at least."""
+    same = -(-agree * wide // 100)
+    differ = wide - same
+    q = max(1, min(len(MASKS), -(-same // (differ + 1))))
+    return q - 1, max(1, wide + 1 - q - differ * q)
 
 
 def contaminated(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, agree: int = AGREE) -> DataFrame:
     """doc_id, n_items, items (sorted item ids) and best_agreement of each contaminated document."""
     scratch = Scratch(spark, "leaks")
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), words(F.col("text")).alias("w"))
-    items = scratch.put(items.where(F.size("w") > 0).withColumn("h", F.transform("w", lambda x: F.xxhash64(x))), "items")
-    lengths = sorted(r["n"] for r in items.where(F.size("h") < SPAN).select(F.size("h").alias("n")).distinct().collect())
-    wide = [seeds(F.col("h"), m) for m in range(len(MASKS))]
-    short = [short_seeds(F.col("h"), n) for n in lengths]
-    own = [F.when(F.size("h") == n, s).otherwise(F.array().cast("array<struct<seed:bigint,at:int>>")) for n, s in zip(lengths, short, strict=True)]
-    known = scratch.put(items.select("item_id", F.explode(F.concat(*wide, *own)).alias("s")).select("s.seed", "item_id", F.col("s.at").alias("item_at")).distinct(), "seeds")
+    items = scratch.put(items.where(F.size("w") >= SPAN).withColumn("h", F.transform("w", lambda x: F.xxhash64(x))), "items")
+    wide = F.least(F.lit(window), F.size("h"))
+    lengths = {r["n"]: bounds(r["n"], agree) for r in items.select(wide.alias("n")).distinct().collect()}
+    masks = sorted({m for m, _ in lengths.values()})
+    none = F.array().cast("array<struct<seed:bigint,at:int>>")
+    own = [F.when(wide.isin([n for n, (k, _) in lengths.items() if k == m]), seeds(F.col("h"), m)).otherwise(none) for m in masks]
+    least = F.coalesce(*(F.when(wide == n, F.lit(t)) for n, (_, t) in lengths.items()), F.lit(1))
+    known = scratch.put(items.select("item_id", least.alias("least"), F.explode(F.concat(none, *own)).alias("s")).select("s.seed", "item_id", "least", F.col("s.at").alias("item_at")).distinct(), "seeds")
     size = known.count()
 
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     base = base.withColumn("row", F.xxhash64("doc_id", "text"))
     hashed = F.transform(words(F.col("text")), lambda x: F.xxhash64(x)).alias("h")
-    found = base.select("doc_id", "row", hashed).select("doc_id", "row", F.explode(F.concat(*wide, *short)).alias("s")).select("doc_id", "row", "s.seed", F.col("s.at").alias("doc_at"))
+    found = base.select("doc_id", "row", hashed).select("doc_id", "row", F.explode(F.concat(none, *(seeds(F.col("h"), m) for m in masks))).alias("s")).select("doc_id", "row", "s.seed", F.col("s.at").alias("doc_at"))
     hits = found.join(F.broadcast(known) if size <= BROADCAST_ROWS else known, "seed")
-    diagonals = scratch.put(hits.select("doc_id", "row", "item_id", (F.col("doc_at") - F.col("item_at")).alias("shift")).distinct(), "diagonals")
+    counted = hits.groupBy("doc_id", "row", "item_id", (F.col("doc_at") - F.col("item_at")).alias("shift"), "least").agg(F.count(F.lit(1)).alias("hits"))
+    diagonals = scratch.put(counted.where("hits >= least").select("doc_id", "row", "item_id", "shift").distinct(), "diagonals")
 
     rows = scratch.put(diagonals.select("row").distinct(), "rows")
     some = base.join(F.broadcast(rows) if rows.count() <= BROADCAST_ROWS else rows, "row", "left_semi")

@@ -120,6 +120,29 @@ def test_decontamination_equals_brute_force(spark):
     assert not re.search("Python|Pandas|Arrow", got._jdf.queryExecution().toString())
 
 
+def test_decontamination_finds_all_that_the_rule_accepts(spark):
+    rng = random.Random(6)
+    vocabulary = [f"v{i}" for i in range(500)]
+    items = [(n, rng.choices(vocabulary, k=n)) for n in range(1, 41)]
+    docs = []
+    for n, x in items:
+        for first in range(4):  # every fourth word replaced
+            docs.append([*rng.choices(vocabulary, k=9), *("new" if k % 4 == first else w for k, w in enumerate(x)), *rng.choices(vocabulary, k=5)])
+        for few in range(1, 7):  # substitutions anywhere, and items cut off at the document's ends
+            docs.append([f"new{k}" if k in (out := rng.sample(range(n), min(few, n))) else w for k, w in enumerate(x)])
+            docs.append([*x[few:], *rng.choices(vocabulary, k=3)])
+    want = set()
+    for i, w in enumerate(docs):
+        for n, x in items:
+            span = min(24, n)
+            for d in range(-n + 1, len(w)):
+                same = [0 <= d + k < len(w) and w[d + k] == x[k] for k in range(n)]
+                if any(100 * sum(same[k : k + span]) >= 75 * span for k in range(n - span + 1)):
+                    want.add((i, n))
+    got = decontaminate.contaminated(spark, spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(docs)], "doc_id long, text string"), spark.createDataFrame([(n, " ".join(x)) for n, x in items], "item_id long, text string"))
+    assert {(r["doc_id"], n) for r in got.collect() for n in r["items"]} == want and len(want) > 200
+
+
 def test_decontamination_odd_rows(spark):
     bench = spark.createDataFrame([(1, None), (None, "a b c d e f g h i j k"), (2, ""), (3, "one two")], "item_id long, text string")
     got = decontaminate.contaminated(spark, table(spark, ODD), bench)
