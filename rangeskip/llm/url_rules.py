@@ -1,22 +1,27 @@
 """URL filtering: fixed host and path rules, and association rules mined from labels.
 
-Spark's FP-growth mines combinations of URL tokens that occur with a bad label.  Rules are kept by support and confidence, and a rule
+Combinations of URL tokens that occur with a bad label are mined level by level.  Rules are kept by support and confidence, and a rule
 whose antecedent contains that of a kept rule of no less confidence is dropped.  An inverted index over the rules' rarest tokens
 finds the rules that a URL satisfies; one is enough to block it.  A fixed rule that fits a URL decides before.
 
-A URL's tokens come from a fixed number of slots (labels of the host, first path segments, file ending, names of the first query
-parameters), so even a very long URL has few, and FP-growth's work per URL is bounded.  A null URL, or one without ``://``, has an
-empty host and path and no tokens; it is allowed.
+A URL's tokens come from the whole of it: all labels of the host and segments of the path with their place, the words of either
+without, the file ending, and the names of all query parameters.  Long URLs have many, so mining leaves out what the rule above would
+drop anyway: supersets of a sure rule, and sets that occur wherever one of their subsets does, such as a segment with its parents.
+A null URL, or one without ``://``, has an empty host and path and no tokens; it is allowed.
 """
 
 from __future__ import annotations
 
+import math
+from collections.abc import Iterator
+
 import pyarrow as pa
-from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-BAD = "label=bad"
+from .common import Scratch
+
+HELD = 200_000  # sets that a task counts before it passes them on
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -35,17 +40,18 @@ def path_of(url: Column) -> Column:
 
 
 def tokens_of(url: Column) -> Column:
-    """Distinct tokens of a URL: at most 14, in slots."""
+    """Distinct tokens of a whole URL."""
+    def words(parts: Column, kind: str) -> Column:
+        return F.flatten(F.transform(parts, lambda x: F.transform(F.filter(F.split(x, "-"), lambda y: y != ""), lambda y: F.concat(F.lit(kind), y))))
+
     labels = F.filter(F.split(host_of(url), r"\."), lambda x: x != "")
-    n = F.size(labels)
-    by_label = F.transform(F.slice(F.reverse(labels), 1, 4), lambda x, i: F.concat(F.lit("host"), i.cast("string"), F.lit("="), x))
-    segments = F.filter(F.split(path_of(url), "/"), lambda x: x != "")
-    by_segment = F.transform(F.slice(segments, 1, 3), lambda x, i: F.concat(F.lit("path"), i.cast("string"), F.lit("="), F.regexp_replace(x, r"[0-9]+", "0")))
-    words = F.transform(F.slice(F.filter(F.split(F.get(labels, n - 3), "-"), lambda x: x != ""), 1, 3), lambda x: F.concat(F.lit("word="), x))
+    by_label = F.transform(F.reverse(labels), lambda x, i: F.concat(F.lit("host"), i.cast("string"), F.lit("="), x))
+    segments = F.transform(F.filter(F.split(path_of(url), "/"), lambda x: x != ""), lambda x: F.regexp_replace(x, r"[0-9]+", "0"))
+    by_segment = F.transform(segments, lambda x, i: F.concat(F.lit("path"), i.cast("string"), F.lit("="), x))
     ending = F.filter(F.array(F.regexp_extract(path_of(url), r"\.([A-Za-z0-9]{1,8})$", 1)), lambda x: x != "")
     query = F.regexp_extract(rest_of(url), r"^[^?#]*\?([^#]*)", 1)
-    names = F.slice(F.filter(F.transform(F.split(query, "&"), lambda x: F.substring_index(x, "=", 1)), lambda x: x != ""), 1, 3)
-    tokens = F.concat(by_label, by_segment, F.coalesce(words, F.array().cast("array<string>")), F.transform(ending, lambda x: F.concat(F.lit("end="), x)), F.transform(names, lambda x: F.concat(F.lit("arg="), x)))
+    names = F.filter(F.transform(F.split(query, "&"), lambda x: F.substring_index(x, "=", 1)), lambda x: x != "")
+    tokens = F.concat(by_label, by_segment, words(labels, "word="), words(segments, "part="), F.transform(ending, lambda x: F.concat(F.lit("end="), x)), F.transform(names, lambda x: F.concat(F.lit("arg="), x)))
     return F.when(rest_of(url).isNotNull(), F.array_distinct(tokens)).otherwise(F.array().cast("array<string>"))
 
 
@@ -58,22 +64,73 @@ def fixed_rule(host: Column, path: Column, rules: list[tuple[str, str, str]]) ->
     return best
 
 
+def grown(baskets: DataFrame, live: set[tuple[int, ...]], size: int) -> DataFrame:
+    """(own, c, b): the sets of ``size`` tokens in baskets (own, c, b) whose subsets of one token less are all in ``live``, counted."""
+    inner = {s[:k] for s in live for k in range(size)}
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        count: dict[tuple[int, ...], list[int]] = {}
+
+        def passed() -> pa.RecordBatch:
+            made = pa.RecordBatch.from_arrays([pa.array([list(s) for s in count], pa.list_(pa.int32())), pa.array([x[0] for x in count.values()], pa.int64()), pa.array([x[1] for x in count.values()], pa.int64())], ["own", "c", "b"])
+            count.clear()
+            return made
+
+        for batch in batches:
+            for own, c, b in zip(*(batch.column(k).to_pylist() for k in ("own", "c", "b")), strict=True):
+                stack: list[tuple[tuple[int, ...], int]] = [((), 0)]
+                while stack:
+                    head, at = stack.pop()
+                    for j in range(at, len(own)):
+                        s = (*head, own[j])
+                        if len(s) < size:
+                            if s in inner:
+                                stack.append((s, j + 1))
+                        elif all(s[:k] + s[k + 1 :] in live for k in range(size)):
+                            x = count.setdefault(s, [0, 0])
+                            x[0] += c
+                            x[1] += b
+                            if len(count) >= HELD:
+                                yield passed()
+        yield passed()
+
+    return baskets.mapInArrow(run, "own array<int>, c long, b long").groupBy("own").agg(F.sum("c").alias("c"), F.sum("b").alias("b"))
+
+
 def mine(labelled: DataFrame, support: float = 0.003, confidence: float = 0.6) -> list[tuple[tuple[str, ...], float, float]]:
     """(antecedent, confidence, support) of the rules for a bad label, best first.
 
-    ``labelled`` has url and bad.  A URL has at most 14 tokens, so there are at most 2**14 / ``support`` frequent sets, however many
-    URLs are labelled.
+    ``labelled`` has url and bad.  Each level reads the distinct sets of tokens that occur often enough in bad URLs; only sets as
+    frequent reach the driver.
     """
-    baskets = labelled.where("url is not null and bad is not null").select(F.when(F.col("bad"), F.array_append(tokens_of(F.col("url")), BAD)).otherwise(tokens_of(F.col("url"))).alias("items"))
-    if baskets.isEmpty():
+    scratch = Scratch(labelled.sparkSession, "urls")
+    rows = scratch.put(labelled.where("url is not null and bad is not null").select(tokens_of(F.col("url")).alias("items"), F.col("bad").cast("long").alias("b")), "rows")
+    total, bad = rows.agg(F.count(F.lit(1)), F.sum("b")).collect()[0]
+    if not total or bad in (0, total):
         return []
-    model = FPGrowth(itemsCol="items", minSupport=support, minConfidence=confidence).fit(baskets)
-    found = model.associationRules.where((F.size("consequent") == 1) & (F.col("consequent")[0] == BAD) & (F.col("lift") > 1)).select("antecedent", "confidence", "support").collect()
+    least = max(1, math.ceil(support * total))
+    often = rows.select(F.explode("items").alias("t"), "b").groupBy("t").agg(F.sum("b").alias("b")).where(F.col("b") >= least).select("t")
+    names = sorted(r["t"] for r in often.collect())
+    ids = labelled.sparkSession.createDataFrame(list(enumerate(names)), "id int, t string")
+    kept_items = rows.withColumn("row", F.monotonically_increasing_id())
+    kept_items = scratch.put(kept_items, "numbered").select("row", "b", F.explode("items").alias("t")).join(F.broadcast(ids), "t")
+    baskets = kept_items.groupBy("row", "b").agg(F.array_sort(F.collect_list("id")).alias("own")).groupBy("own").agg(F.count(F.lit(1)).alias("c"), F.sum("b").alias("b"))
+    baskets = scratch.put(baskets, "baskets")
+    found: list[tuple[tuple[str, ...], float, float]] = []
+    size, held = 0, {(): total}
+    while held:
+        size += 1
+        sets = {tuple(r["own"]): (r["c"], r["b"]) for r in grown(baskets, set(held), size).where(F.col("b") >= least).collect()}
+        sets = {s: (c, b) for s, (c, b) in sets.items() if all(c < held[s[:k] + s[k + 1 :]] for k in range(size))}
+        found += [(tuple(names[i] for i in s), b / c, b / total) for s, (c, b) in sets.items() if b / c >= confidence and b * total > c * bad]
+        # A set that is bad throughout is a rule already, unless the asked confidence is above one.
+        held = {s: c for s, (c, b) in sets.items() if b < c}
+    scratch.drop("rows", "numbered", "baskets")
     kept: list[tuple[tuple[str, ...], float, float]] = []
-    for r in sorted(found, key=lambda r: (len(r["antecedent"]), -r["confidence"], sorted(r["antecedent"]))):
-        own = frozenset(r["antecedent"])
-        if not any(set(k[0]) <= own and k[1] >= r["confidence"] for k in kept):
-            kept.append((tuple(sorted(own)), r["confidence"], r["support"]))
+    for antecedent, sure, share in sorted(found, key=lambda r: (len(r[0]), -r[1], r[0])):
+        own = frozenset(antecedent)
+        if not any(set(k[0]) <= own and k[1] >= sure for k in kept):
+            kept.append((antecedent, sure, share))
     return sorted(kept, key=lambda k: (-k[1], -k[2], k[0]))
 
 

@@ -410,3 +410,18 @@ def test_pipeline_stages(spark, sf_dir):
     assert corpus_pipeline.packed(spark, private, sf_dir).select("doc_id").distinct().count() == clean.count()
     repeated = corpus_pipeline.near_duplicates(spark, docs.limit(3).union(docs.limit(3)), sf_dir)
     assert repeated.count() == repeated.select("doc_id").distinct().count()
+
+
+def test_url_rules_read_the_whole_url(spark):
+    deep = "/".join(f"d{k}" for k in range(30))
+    bad = [
+        "http://site.org/a/b/c/casino/{i}", "http://site.org/a?p=1&q=2&r=3&spin=4", "http://slots.e.d.c.b.site.org/", "http://site.org/{i}/top-of-the-poker-{i}.html",
+        "http://x.one-two-three-dice.site.org/", f"http://site.org/{deep}/roulette/{{i}}",
+    ]
+    rows = [(u.format(i=i), True) for u in bad for i in range(10)]
+    rows += [(u.format(i=i), False) for u in ("http://site.org/a/b/c/news/{i}", "http://site.org/a?p=1&q=2&r=3", "http://e.d.c.b.site.org/", "http://site.org/{i}/top-of-the-hill-{i}.html", "http://x.one-two-three.site.org/", f"http://site.org/{deep}/news/{{i}}") for i in range(10)]
+    df = spark.createDataFrame(rows, "url string, bad boolean")
+    got = url_rules.matches(df, url_rules.mine(df, 0.05, 0.6)).collect()
+    assert all((r["mined_rule"] is not None) == r["bad"] for r in got)
+    new = spark.createDataFrame([("http://other.net/poker-night",), ("http://other.net/a/b/c/casino/",), ("http://other.net/hill-night",)], "url string")
+    assert [r["mined_rule"] is not None for r in url_rules.matches(new, url_rules.mine(df, 0.05, 0.6)).collect()] == [True, True, False]
