@@ -85,6 +85,8 @@ def adaptive_filter(values: DataFrame, log: DataFrame, leaves: int = 64) -> Data
     The hull is split in two again and again, the leaf whose empty values carry most popularity first, until the leaf budget is used.
     """
     asked = np.array([(r["lo"], r["hi"]) for r in log.select("lo", "hi").collect()], dtype=float).reshape(-1, 2)
+    asked = asked[asked[:, 0] <= asked[:, 1]]
+    starts, ends = np.sort(asked[:, 0]), np.sort(asked[:, 1])
 
     def one(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         v = np.sort(np.concatenate([b.column("v").to_numpy() for b in batches]))
@@ -93,7 +95,7 @@ def adaptive_filter(values: DataFrame, log: DataFrame, leaves: int = 64) -> Data
             wide = np.clip(np.minimum(asked[:, 1], hi) - np.maximum(asked[:, 0], lo) + 1, 0, None).sum()
             a, b = np.searchsorted(v, [lo, hi + 1])
             own = v[a:b]
-            held = sum(((asked[:, 0] <= x) & (asked[:, 1] >= x)).sum() for x in own) if len(own) else 0
+            held = (np.searchsorted(starts, own, "right") - np.searchsorted(ends, own, "left")).sum()
             return float(wide - held) if len(own) else 0.0
 
         tree = [(int(v[0]), int(v[-1]))]

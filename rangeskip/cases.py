@@ -76,6 +76,9 @@ class Built:
     def partitions(self) -> int:
         return self.values.select("part_id").distinct().count()
 
+    def predicates(self) -> int:
+        return self.log.select("pred_id").distinct().count()
+
     def sub(self, k: int) -> DataFrame:
         return subranges.largest_gap(self.massed, k)
 
@@ -83,10 +86,10 @@ class Built:
         return directory.disjoint(directory.raw(self.sub(k)), mode)
 
 
-def start(spark: SparkSession, sf_dir: str, case: str, log: str | None = None) -> Built:
+def start(spark: SparkSession, sf_dir: str, case: str, log: str | None = None, ids: int | None = workload.LOG_IDS) -> Built:
     c = CASES[case]
     values = c.values(spark, sf_dir)
     low, high = gaps.universe_bounds(values)
-    asked = workload.log(spark.read.parquet(f"{sf_dir}/events.parquet"), high + 1, log) if log else None
+    asked = workload.log(spark.read.parquet(f"{sf_dir}/events.parquet"), high + 1, log, ids) if log else None
     steps = workload.popularity(asked, low, high) if asked is not None else workload.uniform(spark, low, high)
     return Built(values, gaps.with_mass(values, steps, c.universe), steps, low, high, asked)

@@ -223,9 +223,9 @@ def directory_cost_hull(spark, sf_dir):
 _ST = _with(o.base("eventvalue", "hot"), o.sub(4), o.RAW, o.directory("elementary"), o.stats("hot"))
 
 
-def _stats(spark, sf_dir, case: str = "eventvalue"):
+def _stats(spark, sf_dir, case: str = "eventvalue", ids: int | None = workload.LOG_IDS):
     """Statistics of the unmerged directory, written once: every merge and measure starts from them."""
-    b = start(spark, sf_dir, case, "hot")
+    b = start(spark, sf_dir, case, "hot", ids)
     return b, scan.stored(compaction.stats(b.disjoint(4), b.massed, b.steps).where(F.size("active") > 0))
 
 
@@ -263,7 +263,7 @@ def compact_at_budget(spark, sf_dir):
 
 @add("compact_optimal")
 def compact_optimal(spark, sf_dir):
-    return compaction.ranges_of(compaction.optimal(_stats(spark, sf_dir)[1], 16)).select("lo", "hi", F.size("active").alias("n_active"))
+    return compaction.ranges_of(compaction.optimal(_stats(spark, sf_dir, ids=None)[1], 16)).select("lo", "hi", F.size("active").alias("n_active"))
 
 
 @add("compact_matrix", ORACLE["compact_m16"])
@@ -427,7 +427,7 @@ _ZERO = "SELECT CAST(0 AS BIGINT) AS false_negatives"
 
 
 def bloom_prune(spark, sf_dir):
-    b = start(spark, sf_dir, "eventvalue", "point")
+    b = start(spark, sf_dir, "eventvalue", "point", ids=None)
     return b, baselines.bloom_prune(baselines.bloom(b.values, 4096), b.log, 4096)
 
 
@@ -442,13 +442,13 @@ def bloom_false_negatives(spark, sf_dir):
 
 @add("adaptive_filter")
 def adaptive_filter(spark, sf_dir):
-    b = start(spark, sf_dir, "eventvalue", "hot")
+    b = start(spark, sf_dir, "eventvalue", "hot", ids=None)
     return baselines.adaptive_filter(b.values, b.log)
 
 
 @add("adaptive_false_negatives", _ZERO)
 def adaptive_false_negatives(spark, sf_dir):
-    b = start(spark, sf_dir, "eventvalue", "hot")
+    b = start(spark, sf_dir, "eventvalue", "hot", ids=None)
     return measures.false_negatives(baselines.adaptive_prune(baselines.adaptive_filter(b.values, b.log), b.log), baselines.exact_hits(b.values, b.log))
 
 
@@ -513,7 +513,7 @@ def predicate_shift(spark, sf_dir):
 
 @add("false_negatives", _ZERO)
 def false_negatives(spark, sf_dir):
-    b, st = _stats(spark, sf_dir)
+    b, st = _stats(spark, sf_dir, ids=None)
     return measures.false_negatives(*_judge(b, compaction.directory_of(compaction.ranges_of(compaction.greedy(st, 64)))))
 
 
@@ -589,9 +589,9 @@ BUDGETS = (16, 32, 64, 128, 256, 512, 1024)
 
 def bits_sweep(case: str, spark, sf_dir) -> DataFrame:
     """(m, n_ranges, cost, normalised, preserved) for every budget and unmerged (m = 0), from one trace of merges."""
-    b, st = _stats(spark, sf_dir, case)
+    b, st = _stats(spark, sf_dir, case, ids=None)
     held = st
-    n, parts = held.count(), b.partitions()
+    n, parts, asked = held.count(), b.partitions(), b.predicates()
     trace = scan.stored(compaction.trace_of(compaction.greedy(held, min(BUDGETS))))
     out = None
     for m in (*BUDGETS, 0):
@@ -600,7 +600,7 @@ def bits_sweep(case: str, spark, sf_dir) -> DataFrame:
         made = compaction.merged_ranges(mapping)
         merged = held.drop("range_id").join(F.broadcast(mapping.select("lo", "new_id")), "lo").groupBy("new_id").agg(F.min("f_lo").alias("f_lo"), F.max("f_hi").alias("f_hi"), F.array_distinct(F.flatten(F.collect_list("active"))).alias("active"), F.sum("present_pop").alias("present_pop"))
         kept = measures.gaps_preserved(b.values, made).agg(F.round(F.avg("share_of_holes"), 6).alias("preserved"))
-        row = measures.directory_cost(merged, parts, workload.LOG_IDS, b.universe).crossJoin(kept).select(F.lit(m).alias("m"), "n_ranges", "cost", "normalised", "preserved")
+        row = measures.directory_cost(merged, parts, asked, b.universe).crossJoin(kept).select(F.lit(m).alias("m"), "n_ranges", "cost", "normalised", "preserved")
         out = row if out is None else out.union(row)
     return out
 
@@ -613,14 +613,15 @@ def rows_sweep(case: str, key: str, spark, sf_dir):
     """(tenths, n_rows, unmerged, merged): normalised cost on growing row fractions over one fixed domain."""
     c = CASES[case]
     rows = c.rows(spark, sf_dir)
-    whole = start(spark, sf_dir, case, "hot")
+    whole = start(spark, sf_dir, case, "hot", ids=None)
+    asked = whole.predicates()
     out = None
     for tenths in (1, 2, 4, 6, 8, 10):
         some = rows.where(F.col(key) % 10 < tenths)
         values = scan.stored(gaps.value_sets(some, c.part_column(), c.value_column()))
         massed = gaps.with_mass(values, whole.steps)
         st = scan.stored(compaction.stats(directory.disjoint(directory.raw(subranges.largest_gap(massed, 4)), "elementary"), massed, whole.steps).where(F.size("active") > 0))
-        args = (values.select("part_id").distinct().count(), workload.LOG_IDS, whole.universe)
+        args = (values.select("part_id").distinct().count(), asked, whole.universe)
         a = measures.directory_cost(st, *args).select(F.col("normalised").alias("unmerged"))
         z = measures.directory_cost(compaction.ranges_of(compaction.greedy(st, 16)), *args).select(F.col("normalised").alias("merged"))
         row = some.agg(F.count(F.lit(1)).alias("n_rows")).crossJoin(a).crossJoin(z).select(F.lit(tenths).alias("tenths"), "n_rows", "unmerged", "merged")
@@ -638,7 +639,7 @@ def method_comparison(spark, sf_dir):
     """(log, method, rate, rate_of_kept): false-positive rates of all methods under three logs."""
     out = None
     for kind in ("hot", "uniform", "point"):
-        b = start(spark, sf_dir, "eventvalue", kind)
+        b = start(spark, sf_dir, "eventvalue", kind, ids=None)
         exact = scan.stored(baselines.exact_hits(b.values, b.log))
         unmerged = scan.stored(b.disjoint(4))
         st = compaction.stats(unmerged, b.massed, b.steps).where(F.size("active") > 0)
@@ -661,7 +662,7 @@ def method_comparison(spark, sf_dir):
 def group_budgets(spark, sf_dir):
     """(group_id, m, n_parts): one index per year of orders under 256 bits in all."""
     values = CASES["orderkey"].values(spark, sf_dir)
-    asked = start(spark, sf_dir, "orderkey", "hot").log
+    asked = start(spark, sf_dir, "orderkey", "hot", ids=None).log
     built = index.build_groups(values, F.substring("part_id", 1, 4), asked, 4, 256)
     out = None
     for g, i in built.items():
@@ -710,7 +711,7 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Count and sum over the orders of a key range, read from the partitions that the index keeps."""
     c = CASES["orderkey"]
     rows = layout.with_partition(c.rows(spark, sf_dir), F.col(c.part), c.unit)
-    built = index.build(rows, F.col("part_id"), c.value_column(), start(spark, sf_dir, "orderkey", "hot").log, 8, 64)
+    built = index.build(rows, F.col("part_id"), c.value_column(), start(spark, sf_dir, "orderkey", "hot", ids=None).log, 8, 64)
     return scan.pruned(rows, ("between", 300, 420), "o_orderkey", built).groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total"))
 
 

@@ -161,9 +161,12 @@ LOGS = ("hot", "uniform", "point", "shift", "open", "in")
 LOG_IDS = 200
 
 
-def log(events: DataFrame, domain: int, kind: str, ids: int = LOG_IDS) -> DataFrame:
-    """(pred_id, lo, hi, ts): one row per interval of each predicate, on ordinals 0 to ``domain`` - 1."""
-    base = events.where(F.col("event_id") < ids).select(F.col("event_id").alias("pred_id"), "user_id", "ts")
+def log(events: DataFrame, domain: int, kind: str, ids: int | None = LOG_IDS) -> DataFrame:
+    """(pred_id, lo, hi, ts): one row per interval of each predicate, on ordinals 0 to ``domain`` - 1.
+
+    The predicates are the events with an id below ``ids``, as the SQL statements have it, or all with None.
+    """
+    base = (events if ids is None else events.where(F.col("event_id") < ids)).select(F.col("event_id").alias("pred_id"), "user_id", "ts")
     tenth, half = domain // 10, domain // 2
     hot = F.lit(domain * 3 // 10) + (F.col("pred_id") * 37) % max(1, tenth)
     spread = (F.col("pred_id") * 7919) % domain

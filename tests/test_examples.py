@@ -273,3 +273,17 @@ def test_pruned_scan_reads_fewer_files(spark, sf_dir):
 def test_group_shares():
     assert index.shared({"a": 0, "b": 10, "c": 30}, 43) == {"a": 1, "b": 11, "c": 31}
     assert sum(index.shared({"a": 1, "b": 1, "c": 1}, 20).values()) == 20
+
+
+def test_queries_without_a_log_in_their_sql_read_the_whole_log(spark, sf_dir):
+    from rangeskip import queries
+    from rangeskip.cases import start
+
+    events = [r["event_id"] for r in spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id").collect()]
+    assert max(events) >= 200
+    b = start(spark, sf_dir, "eventvalue", "point", ids=None)
+    d = b.high + 1
+    points = [i * 7919 % d for i in events]
+    assert b.predicates() == len(set(events))
+    assert sum(r["cnt"] * (r["hi"] - r["lo"] + 1) for r in b.steps.collect()) == sum(b.low <= p <= b.high for p in points)
+    assert {r["pred_id"] for r in queries.QUERIES["bloom_prune"](spark, sf_dir).select("pred_id").collect()} - set(range(200))
