@@ -425,3 +425,9 @@ def test_url_rules_read_the_whole_url(spark):
     assert all((r["mined_rule"] is not None) == r["bad"] for r in got)
     new = spark.createDataFrame([("http://other.net/poker-night",), ("http://other.net/a/b/c/casino/",), ("http://other.net/hill-night",)], "url string")
     assert [r["mined_rule"] is not None for r in url_rules.matches(new, url_rules.mine(df, 0.05, 0.6)).collect()] == [True, True, False]
+
+
+def test_long_tokens_are_candidates():
+    text = f"key {'a1b2' * 32} and {'9' * 88}, short x123y"
+    assert [text[s:e] for s, e in pii.candidates(text, [])] == ["a1b2" * 32, "9" * 88, "x123y"]
+    assert list(pii.candidates("z" * 200_000 + "123", [])) == [(0, 200_003)]
