@@ -97,6 +97,39 @@ def bounded_sample(df: DataFrame, key: str, limit: int) -> DataFrame:
     return df.where(F.pmod(F.xxhash64(F.col(key)), F.lit(scale)) < int(scale * limit / rows)).limit(2 * limit)
 
 
+def among(rows: DataFrame, key: str, keys: DataFrame, most: int = 1 << 26) -> DataFrame:
+    """Rows whose key may be in ``keys`` (its only column, whole numbers): all that are, and few others.
+
+    Keys set bits of a map of 16 bits a key, of ``most`` bits at most (a million words), which is broadcast.  It spares a shuffle
+    rows that a later join would drop.
+    """
+    bits = 1 << 16
+    while bits < min(most, 16 * keys.count()):
+        bits *= 2
+
+    def at(column: str):
+        slot = F.pmod(F.xxhash64(column), F.lit(bits))
+        return F.shiftright(slot, 6), F.expr("shiftleft(1L, CAST(__slot & 63 AS INT))"), slot
+
+    word, bit, slot = at(keys.columns[0])
+    words = keys.select(slot.alias("__slot"), word.alias("__word")).groupBy("__word").agg(F.bit_or(bit).alias("__bits"))
+    word, bit, slot = at(key)
+    marked = rows.withColumn("__slot", slot).withColumn("__word", word)
+    return marked.join(F.broadcast(words), "__word").where(F.col("__bits").bitwiseAND(bit) != 0).select(*rows.columns)
+
+
+def by_key(rows: DataFrame, per_key: DataFrame, key: str, total: int, share: int = 1000) -> DataFrame:
+    """``rows`` joined with ``per_key``, whose keys are unique and whose ``size`` tells how many of the ``total`` rows have the key.
+
+    Keys of more than a share of all rows, of which there are fewer than ``share``, are joined by a broadcast, so no task gets such
+    a key's rows; the others are shuffled.
+    """
+    limit = max(total // share, 64)
+    hot = F.broadcast(per_key.where(F.col("size") > limit))
+    light = rows.join(hot.select(key), key, "left_anti").join(per_key.where(F.col("size") <= limit).hint("merge"), key)
+    return light.unionByName(rows.join(hot, key))
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A bijective 64-bit finaliser: xor-shifts and odd multipliers."""
     x = x ^ (x >> np.uint64(30))

@@ -7,34 +7,42 @@ confirms each link.  Connected components of the confirmed links are the groups.
 How it stays linear on hot values, exactly:
 
 * documents with equal shingle sets form one class; only a representative goes on;
-* of the 32 lowest retained values of a representative only the 21 rarest are posted.  Two sets with a similarity of
-  at least 0.8 share at least 12 of the 32 (probability of less: about 2e-8, at similarity 0.8 exactly), so the first shared
-  value, rarest first, is posted by both.  Passages that many documents share thus leave the lists, unless they make
-  up most of a text;
+* of the 32 lowest retained values of a representative only the rarest are posted.  ``least_shared`` tells for a set of n
+  shingles how many of them any similar set shares at least: for small sets by counting, for larger ones with a probability of
+  error of at most 2e-8 at the very threshold (at 80 hundredths 20 of 25, and 12 of 32 for the largest).  The first
+  shared value, rarest first, is then posted by both.  Passages that many documents share thus leave the lists, unless they
+  make up most of a text;
 * each list links its members to a few leaders first.  Most near copies then fall into one component, and only pairs of
   different components that a list still holds together are compared: small lists by a join, long ones in blocks of a
-  fixed size, where the full sets are compared and only links that connect something leave the task.
-
-A null text, or one without words, has an empty set and links with nothing.  A null id never links and heads no group.
-Rows that repeat an id are judged each by its own text.
+  fixed size, where the full sets are compared and only links that connect something leave the task;
+* lists and documents with more than a thousandth of all rows, of which there are fewer than a few thousand, are joined by a broadcast or
+  dealt over several tasks with copies of the other side;
+* sketches and texts are shuffled only for documents that a bitmap of the wanted keys lets pass; it has a fixed greatest size and
+  passes more than it must beyond that, never less.
+
+A null text, or one without words, has an empty set and links with nothing.  Rows without an id take part, but a group is named by its
+smallest id, so one without any id has a null ``component_id``.  Rows that repeat an id are judged each by its own text.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import cache
+from math import lgamma
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, WordHasher, mix64, text_chunks
+from .common import Scratch, WordHasher, among, by_key, mix64, text_chunks
 
 K = 64  # retained values of a sketch
 POSTED_FROM = 32  # lowest values that can be posted
-SHARED = 0.375  # share of them that similar sets have in common at least
-ESTIMATE = 0.5  # of the union's sketch; 6 standard deviations below 0.8
+SURE = 2e-8  # probability that a link at the very threshold is not seen by its posted values
+TABLE = 512  # set sizes that have an own bound of shared values
+DEVIATIONS = 6  # that an estimate may lie below the threshold
 LONG_LIST = 64
 BLOCK = 1024
 COUNTERS = 1 << 20
@@ -72,8 +80,38 @@ def _encoded(texts: pa.Array) -> list[bytes]:
     return [t or b"" for t in texts.cast(pa.binary()).to_pylist()]
 
 
+@cache
+def least_shared(percent: int) -> tuple[int, ...]:
+    """By set size, up to TABLE and more: how many of its lowest POSTED_FROM values a set shares at least with the lowest of any set that is
+    similar at ``percent`` hundredths.
+
+    Of the lowest values of the union of u shingles at least the share ``percent`` are common ones, drawn without replacement: a
+    hypergeometric number.  The bound is its quantile at SURE, the least over all sizes that the union can have.
+    """
+
+    def log_choose(n: int, k: int) -> float:
+        return lgamma(n + 1) - lgamma(k + 1) - lgamma(n - k + 1)
+
+    def bound(u: int) -> int:
+        common, drawn = -(-percent * u // 100), min(POSTED_FROM, u)
+        below, t = 0.0, max(0, drawn - (u - common))
+        while t < drawn:
+            below += np.exp(log_choose(common, t) + log_choose(u - common, drawn - t) - log_choose(u, drawn)) if drawn - t <= u - common else 0.0
+            if below > SURE:
+                break
+            t += 1
+        return t
+
+    most = TABLE * 100 // percent + 1
+    by_union = [0, *(bound(u) for u in range(1, most + 1)), bound(1_000_000)]
+    out = [0, *(min(by_union[n : n * 100 // percent + 1]) for n in range(1, TABLE)), by_union[-1]]
+    if min(out[1:]) < 1:
+        raise ValueError(f"{percent} hundredths are too few for sketches of {POSTED_FROM} posted values")
+    return tuple(out)
+
+
 def sketches(docs: DataFrame, width: int = 4) -> DataFrame:
-    """doc_id, doc (a key of the row's id and text), n_shingles, two digests of the set, and its sketch as little-endian unsigned 64-bit values."""
+    """doc_id, doc, n_shingles, two digests of the set, and its sketch as little-endian unsigned 64-bit values."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler = Shingler(width)
@@ -121,8 +159,9 @@ def _frequent(counts: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return slots[order], often[order]
 
 
-def _posted(reps: DataFrame, slots: np.ndarray, counts: np.ndarray) -> DataFrame:
-    """(value, doc, n) of the values that a representative posts: the rarest, ties by value."""
+def _posted(classes: DataFrame, slots: np.ndarray, counts: np.ndarray, percent: int) -> DataFrame:
+    """(v, doc, n) of the values that a representative posts: the rarest, ties by value."""
+    least = least_shared(percent)
 
     def how_often(values: np.ndarray) -> np.ndarray:
         if not len(slots):
@@ -135,62 +174,91 @@ def _posted(reps: DataFrame, slots: np.ndarray, counts: np.ndarray) -> DataFrame
         for batch in batches:
             docs, sizes = batch.column("doc").to_numpy(), batch.column("n").to_numpy()
             values, counts = [], []
-            for x in batch.column("sketch").to_pylist():
+            for x, n in zip(batch.column("sketch").to_pylist(), sizes.tolist(), strict=True):
                 own = np.frombuffer(x, np.uint64)[:POSTED_FROM]
-                keep = len(own) - max(1, int(SHARED * len(own))) + 1 if len(own) else 0
+                keep = len(own) - least[min(n, TABLE)] + 1
                 values.append(own[np.lexsort((own, how_often(own)))[:keep]])
                 counts.append(keep)
             if docs.size:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(values).view(np.int64)), pa.array(np.repeat(docs, counts)), pa.array(np.repeat(sizes, counts))], ["v", "doc", "n"])
 
-    return reps.select("doc", "n", "sketch").mapInArrow(run, "v long, doc long, n long")
+    return classes.select("doc", "n", "sketch").mapInArrow(run, "v long, doc long, n long")
+
 
+def _with_both(pairs: DataFrame, held: DataFrame, x: str, scratch: Scratch, repeats: bool = False, spread: int = 64) -> DataFrame:
+    """The pairs (a, b) with the column ``x`` of both documents, as xa and xb; ``repeats`` tells that ``held`` can repeat a document.
 
-def _similar_sketches(pairs: DataFrame, reps: DataFrame) -> DataFrame:
+    Only documents of some pair are shuffled, once for both sides.  A document in more than a thousandth of the pairs is copied ``spread``
+    times, and its pairs are dealt over the copies.
+    """
+    ends = pairs.select(F.col("a").alias("doc"), "a", "b").union(pairs.select(F.col("b").alias("doc"), "a", "b"))
+    often = scratch.put(ends.groupBy("doc").agg(F.count(F.lit(1)).alias("pairs")), "ends")
+    total = often.agg(F.sum("pairs")).collect()[0][0] or 0
+    heavy = F.broadcast(often.where(F.col("pairs") > F.greatest(F.lit(total // 1000), F.lit(4 * spread))).select("doc", F.lit(True).alias("heavy")))
+    copies = F.when(F.col("heavy"), F.sequence(F.lit(0), F.lit(spread - 1))).otherwise(F.array(F.lit(0)))
+    wanted = among(held.select("doc", x), "doc", often.select("doc")).join(heavy, "doc", "left").select("doc", x, F.explode(copies).alias("copy"))
+    wanted = wanted.dropDuplicates(["doc", "copy"]) if repeats else wanted.repartition("doc", "copy")
+    dealt = pairs
+    for side, other in (("a", "b"), ("b", "a")):
+        flagged = dealt.join(heavy.withColumnRenamed("doc", side), side, "left")
+        dealt = flagged.withColumn(f"copy_{side}", F.when(F.col("heavy"), F.pmod(F.xxhash64(other), F.lit(spread)).cast("int")).otherwise(0)).drop("heavy")
+    for side in ("a", "b"):
+        own = wanted.select(F.col("doc").alias(side), F.col("copy").alias(f"copy_{side}"), F.col(x).alias(f"x{side}"))
+        dealt = dealt.join(own.hint("merge"), [side, f"copy_{side}"])
+    return dealt.select("a", "b", "xa", "xb")
+
+
+def _similar_sketches(pairs: DataFrame, classes: DataFrame, scratch: Scratch, percent: int) -> DataFrame:
     """The pairs (a, b) whose union sketch lets them be similar."""
+    p = percent / 100
+    low = p - DEVIATIONS * np.sqrt(p * (1 - p) / K)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for x in batches:
-            keep = estimates(_matrix(x["sa"]), _matrix(x["sb"])) >= ESTIMATE if len(x) else np.zeros(0, bool)
+            keep = estimates(_matrix(x["xa"]), _matrix(x["xb"])) >= low if len(x) else np.zeros(0, bool)
             yield x.loc[keep, ["a", "b"]]
 
-    sa, sb = reps.select(F.col("doc").alias("a"), F.col("sketch").alias("sa")), reps.select(F.col("doc").alias("b"), F.col("sketch").alias("sb"))
-    return pairs.join(sa, "a").join(sb, "b").select("a", "b", "sa", "sb").mapInPandas(run, "a long, b long")
+    return _with_both(pairs, classes, "sketch", scratch).mapInPandas(run, "a long, b long")
 
 
-def _confirmed(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame:
+def _confirmed(pairs: DataFrame, base: DataFrame, scratch: Scratch, width: int, percent: int) -> DataFrame:
     """The pairs whose full shingle sets have a Jaccard similarity of at least ``percent`` hundredths."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler = Shingler(width)
         for batch in batches:
             keep = np.zeros(batch.num_rows, bool)
-            for at in range(0, batch.num_rows, 128):
-                part = batch.slice(at, 128)
-                left, right = shingler(_encoded(part.column("ta"))), shingler(_encoded(part.column("tb")))
+            for at in range(0, batch.num_rows, 64):
+                part = batch.slice(at, 64)
+                left, right = shingler(_encoded(part.column("xa"))), shingler(_encoded(part.column("xb")))
                 for i, (x, y) in enumerate(zip(left, right, strict=True)):
                     common = len(np.intersect1d(x, y, assume_unique=True))
                     keep[at + i] = 100 * common >= percent * (len(x) + len(y) - common) > 0
             yield batch.select(["a", "b"]).filter(pa.array(keep))
 
-    ta, tb = texts.select(F.col("doc").alias("a"), F.col("text").alias("ta")), texts.select(F.col("doc").alias("b"), F.col("text").alias("tb"))
-    return pairs.join(ta, "a").join(tb, "b").select("a", "b", "ta", "tb").mapInArrow(run, "a long, b long")
+    return _with_both(pairs, base, "text", scratch, repeats=True).mapInArrow(run, "a long, b long")
 
 
-def components(links: DataFrame, scratch: Scratch, name: str) -> DataFrame:
+def components(links: DataFrame, scratch: Scratch, name: str, one_task: int = 1_000_000, most: int = 200) -> DataFrame:
     """(doc, component): the smallest document that links reach, for every document with a link.
 
-    Large-star and small-star rounds on the edge table; a hub's neighbours are never gathered in one row, and only two
-    numbers a round reach the driver.
+    Large-star and small-star rounds on the edge table until nothing changes; a hub's neighbours are never gathered in one row, nor in one
+    task where there are more than ``one_task`` links, and only two numbers a round reach the driver.  The number of rounds grows with the
+    logarithm of the documents; ``most`` is far beyond that, and reaching it is an error.
     """
+
+    def with_least(edges: DataFrame, total: int, own: bool) -> DataFrame:
+        """Edges with the least neighbour m of u, u itself included if ``own``."""
+        least = edges.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("size"))
+        least = least.withColumn("m", F.least("u", "m")) if own else least
+        return edges.join(least, "u") if total <= one_task else by_key(edges, least, "u", 2 * total)
+
     edges = links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct()
-    before, last = None, None
-    for turn in range(40):
+    before, last, total = None, None, links.count()
+    for turn in range(most):
         both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("u", "m"))
-        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least, "u").select(F.explode(F.array(F.struct(F.col("u"), F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").where("u <> v").distinct()
+        large = with_least(both, total, True).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
+        small = with_least(large, total, False).select(F.explode(F.array(F.struct(F.col("u"), F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").where("u <> v").distinct()
         edges = scratch.put(small, f"{name}-{turn}")
         if last:
             scratch.drop(last)
@@ -198,13 +266,13 @@ def components(links: DataFrame, scratch: Scratch, name: str) -> DataFrame:
         now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).collect()[0]
         if now == before:
             break
-        before = now
+        before, total = now, now[0]
+    else:
+        raise RuntimeError(f"components did not settle in {most} rounds")
     return edges.select(F.col("u").alias("doc"), F.col("v").alias("component")).union(edges.select(F.col("v").alias("doc"), F.col("v").alias("component")).distinct())
 
 
-def _with_component(df: DataFrame, comps: DataFrame | None) -> DataFrame:
-    if comps is None:
-        return df.withColumn("component", F.col("doc"))
+def _with_component(df: DataFrame, comps: DataFrame) -> DataFrame:
     return df.join(comps.withColumnRenamed("component", "found"), "doc", "left").withColumn("component", F.coalesce("found", "doc")).drop("found")
 
 
@@ -234,7 +302,7 @@ def _shared_counts(left: list[np.ndarray], right: list[np.ndarray], columns: int
     return out
 
 
-def _links_in_blocks(long_lists: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame:
+def _links_in_blocks(long_lists: DataFrame, base: DataFrame, width: int, percent: int) -> DataFrame:
     """Links between different components in long lists, by blocks of a fixed size.
 
     A list's members are dealt over blocks by a hash; every two blocks meet in one task group, so each member is copied once for
@@ -248,7 +316,9 @@ def _links_in_blocks(long_lists: DataFrame, texts: DataFrame, width: int, percen
                 part = batch.slice(a, b - a)
                 yield pa.RecordBatch.from_arrays([part.column("doc"), pa.array([s.tobytes() for s in shingler(_encoded(part.column("text")))], pa.binary())], ["doc", "shingles"])
 
-    sets = texts.join(long_lists.select("doc").distinct(), "doc", "left_semi").select("doc", "text").mapInArrow(to_sets, "doc long, shingles binary")
+    members = long_lists.select("doc").distinct()
+    wanted = among(base.select("doc", "text"), "doc", members).join(members, "doc", "left_semi").dropDuplicates(["doc"])
+    sets = wanted.mapInArrow(to_sets, "doc long, shingles binary")
     own = long_lists.withColumn("blocks", F.ceil(F.col("size") / F.lit(BLOCK)).cast("long")).withColumn("mine", F.pmod(F.xxhash64("doc"), F.col("blocks")))
     other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("with")
     dealt = own.select("v", "doc", "component", "mine", other).select("v", "doc", "component", "mine", F.least("mine", "with").alias("i"), F.greatest("mine", "with").alias("j"))
@@ -281,54 +351,69 @@ def _links_in_blocks(long_lists: DataFrame, texts: DataFrame, width: int, percen
     return dealt.join(sets, "doc").groupBy("v", "i", "j").applyInPandas(run, "a long, b long")
 
 
-def near_duplicates(spark: SparkSession, docs: DataFrame, width: int = 4, percent: int = 80) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept: one row per row of ``docs`` (columns doc_id and text are read).
+def row_key() -> Column:
+    """Key of a row of documents: a hash of its id and text."""
+    return F.xxhash64(F.col("doc_id").cast("long"), F.xxhash64(F.col("text").cast("string")))
+
 
-    ``component_id`` is the smallest doc_id that confirmed links reach, itself included.
+def judged(spark: SparkSession, docs: DataFrame, width: int = 4, percent: int = 80) -> DataFrame:
+    """doc, doc_id, n_shingles, component_id, head: one row per row of ``docs`` (columns doc_id and text are read).
+
+    ``doc`` is the ``row_key``.  ``component_id`` is the smallest doc_id that confirmed links reach, itself included.  ``head`` marks the
+    row that stands for its group: of the rows with that id the one of the smallest key, and any row with an empty set.  Rows that repeat both
+    id and text are heads together.
     """
     scratch = Scratch(spark, "near")
-    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    base = base.withColumn("doc", F.xxhash64("doc_id", F.xxhash64("text")))
+    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).withColumn("doc", row_key())
     sk = scratch.put(sketches(base, width), "sketches")
-    alone = sk.where("n_shingles > 0 and doc_id is not null")
-    first = F.min(F.struct("doc_id", "doc", "sketch")).alias("r")
-    classes = scratch.put(alone.groupBy("n_shingles", "h1", "h2").agg(first).select("r.doc", F.col("r.doc_id").alias("rep"), F.col("n_shingles").alias("n"), "h1", "h2", "r.sketch"), "classes")
-    comps = components(_links(scratch, base, classes, width, percent), scratch, "final")
-    placed = _with_component(classes.select("doc", "rep", "n", "h1", "h2"), comps)
-    heads = placed.groupBy("component").agg(F.min("rep").alias("head"))
-    found = placed.join(heads, "component").select(F.col("n").alias("n_shingles"), "h1", "h2", "head")
-    out = sk.select("doc_id", "n_shingles", "h1", "h2").join(found, ["n_shingles", "h1", "h2"], "left")
-    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("head", "doc_id"))
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+    rank = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "doc")
+    first = F.min(F.struct(rank.alias("rep"), "sketch")).alias("r")
+    classes = scratch.put(sk.where("n_shingles > 0").groupBy("n_shingles", "h1", "h2").agg(first).select("r.rep.doc", "r.rep", F.col("n_shingles").alias("n"), "h1", "h2", "r.sketch"), "classes")
+    placed = _with_component(classes.select("doc", "rep", "n", "h1", "h2"), components(_links(scratch, base, classes, width, percent), scratch, "final"))
+    heads = placed.groupBy("component").agg(F.min("rep").alias("top"))
+    found = placed.join(heads, "component").select(F.col("n").alias("n_shingles"), "h1", "h2", "top")
+    out = sk.select("doc", "doc_id", "n_shingles", "h1", "h2").join(found, ["n_shingles", "h1", "h2"], "left")
+    return out.select("doc", "doc_id", "n_shingles", F.when(F.col("top").isNull(), F.col("doc_id")).otherwise(F.col("top.doc_id")).alias("component_id"), F.coalesce(F.col("top.doc") == F.col("doc"), F.lit(True)).alias("head"))
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, width: int = 4, percent: int = 80) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept: as ``judged``, with kept where the row's id names its group (for rows without id: where it is the head)."""
+    kept = F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("doc_id").isNull() & F.col("head"))
+    return judged(spark, docs, width, percent).select("doc_id", "n_shingles", "component_id", kept.alias("kept"))
 
 
 def _links(scratch: Scratch, base: DataFrame, classes: DataFrame, width: int, percent: int) -> DataFrame:
     """Confirmed links between classes: enough of them to connect every group."""
-    posted = scratch.put(_posted(classes, *_frequent(scratch.put(_value_counts(classes), "counts"))), "posted")
+    posted = scratch.put(_posted(classes, *_frequent(scratch.put(_value_counts(classes), "counts")), percent), "posted")
+    scratch.drop("counts")
     leader = [F.min(F.struct(F.xxhash64("v", "doc", F.lit(i)).alias("h"), F.col("doc"), F.col("n"))).alias(f"l{i}") for i in range(2)]
-    lists = posted.groupBy("v").agg(F.count(F.lit(1)).alias("size"), *leader).where("size > 1")
+    lists = scratch.put(posted.groupBy("v").agg(F.count(F.lit(1)).alias("size"), *leader).where("size > 1"), "lists")
     more = F.when(F.col("size") > LONG_LIST, F.array("l0", "l1")).otherwise(F.array("l0"))
-    live = scratch.put(posted.join(lists.select("v", "size", more.alias("leaders")), "v"), "live")
-    scratch.drop("posted", "counts")
-    reps = scratch.put(classes.select("doc", "n", "sketch").join(live.select("doc").distinct(), "doc", "left_semi"), "reps")
-    texts = scratch.put(base.select("doc", "text").join(reps.select("doc").hint("shuffle_hash"), "doc", "left_semi").dropDuplicates(["doc"]), "texts")
-
-    near_size = F.expr("10 * least(n, m) >= 8 * greatest(n, m)")
-    led = live.select("doc", "n", F.explode("leaders").alias("l")).select("doc", "n", F.col("l.doc").alias("other"), F.col("l.n").alias("m")).where(near_size & (F.col("doc") != F.col("other")))
-    led = scratch.put(_similar_sketches(led.select(F.greatest("doc", "other").alias("a"), F.least("doc", "other").alias("b")).distinct(), reps), "led")
-    first = scratch.put(_confirmed(led, texts, width, percent), "links1")
-
-    held = _with_component(live.where("size > 2").select("v", "doc", "n", "size"), components(first, scratch, "round1"))
-    mixed = held.groupBy("v").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("v")
-    held = scratch.put(held.join(mixed, "v", "left_semi"), "held")
+    total = posted.count()
+    live = scratch.put(by_key(posted, lists.select("v", "size", more.alias("leaders")), "v", total), "live")
+    scratch.drop("posted", "lists")
+
+    near_size = F.expr(f"100 * least(n, m) >= {percent} * greatest(n, m)")
+    unlike = F.col("doc") != F.col("other")
+    a_b = F.greatest("doc", "other").alias("a"), F.least("doc", "other").alias("b")
+    led = live.select("doc", "n", F.explode("leaders").alias("l")).select("doc", "n", F.col("l.doc").alias("other"), F.col("l.n").alias("m")).where(near_size & unlike)
+    tried = scratch.put(_similar_sketches(scratch.put(led.select(*a_b).distinct(), "led"), classes, scratch, percent), "like1")
+    links = scratch.put(_confirmed(tried, base, scratch, width, percent), "links1")
+    scratch.drop("led")
+
+    # Postings of lists that still hold several components.
+    held = _with_component(live.where("size > 2").select("v", "doc", "n", "size"), components(links, scratch, "round"))
+    mixed = held.groupBy("v").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.first("size").alias("size")).where("c0 <> c1").select("v", "size")
+    held = scratch.put(by_key(held.drop("size"), mixed, "v", total), "held")
     few = held.where(F.col("size") <= LONG_LIST)
     x = few.select("v", F.col("doc").alias("a"), "n", F.col("component").alias("ca"))
     y = few.select("v", F.col("doc").alias("b"), F.col("n").alias("m"), F.col("component").alias("cb"))
-    crossed = x.join(y, "v").where((F.col("a") > F.col("b")) & (F.col("ca") != F.col("cb")) & near_size).select("a", "b").distinct()
-    rest = scratch.put(_similar_sketches(crossed, reps).join(led, ["a", "b"], "left_anti"), "rest")
-    second = scratch.put(_confirmed(rest, texts, width, percent).union(_links_in_blocks(held.where(F.col("size") > LONG_LIST), texts, width, percent)), "links2")
-    scratch.drop("texts", "held", "live", "reps")
-    return first.union(second)
+    crossed = x.join(y, "v").where((F.col("a") > F.col("b")) & (F.col("ca") != F.col("cb")) & near_size).select("a", "b").distinct().join(tried, ["a", "b"], "left_anti")
+    rest = scratch.put(_similar_sketches(scratch.put(crossed, "crossed"), classes, scratch, percent), "like2")
+    last = _confirmed(rest, base, scratch, width, percent).union(_links_in_blocks(held.where(F.col("size") > LONG_LIST), base, width, percent))
+    links = scratch.put(links.union(last), "links")
+    scratch.drop("live", "held", "links1", "like1", "like2", "crossed")
+    return links
 
 
 def _value_counts(classes: DataFrame) -> DataFrame:
