@@ -302,11 +302,26 @@ def _shared_counts(left: list[np.ndarray], right: list[np.ndarray], columns: int
     return out
 
 
-def _links_in_blocks(long_lists: DataFrame, base: DataFrame, width: int, percent: int) -> DataFrame:
+def _groups(long_lists: DataFrame, scratch: Scratch) -> DataFrame:
+    """(home, doc, component, resident): every two documents that share a long list meet in some home, one of them at least as its resident.
+
+    A document lives in its longest list, and visits the longer homes of documents that it shares a list with.  Near copies share
+    most of their lists, so nearly all of them live in one, and each is copied little more than once however many lists it is in.
+    """
+    rank = F.struct("size", "v")
+    at_home = scratch.put(long_lists.groupBy("doc").agg(F.max(rank).alias("home"), F.first("component").alias("component")), "homes")
+    rows = long_lists.select("v", "doc").join(at_home.select("doc", "home"), "doc")
+    others = rows.select("v", F.col("home").alias("longer")).distinct()
+    guests = rows.join(others, "v").where("longer > home").select(F.col("longer").alias("home"), "doc").distinct().join(at_home.select("doc", "component"), "doc")
+    every = at_home.withColumn("resident", F.lit(True)).unionByName(guests.withColumn("resident", F.lit(False)))
+    return scratch.put(every.select(F.col("home.v").alias("v"), "doc", "component", "resident"), "groups")
+
+
+def _links_in_blocks(long_lists: DataFrame, base: DataFrame, scratch: Scratch, width: int, percent: int) -> DataFrame:
     """Links between different components in long lists, by blocks of a fixed size.
 
-    A list's members are dealt over blocks by a hash; every two blocks meet in one task group, so each member is copied once for
-    each block of its list.  The full sets of all pairs are compared there, and no more links than connect the group come out.
+    A home's members are dealt over blocks by a hash; every two blocks meet in one task group, so each member is copied once for
+    each block of its home.  The full sets of all pairs are compared there, and no more links than connect the group come out.
     """
 
     def to_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -316,16 +331,19 @@ def _links_in_blocks(long_lists: DataFrame, base: DataFrame, width: int, percent
                 part = batch.slice(a, b - a)
                 yield pa.RecordBatch.from_arrays([part.column("doc"), pa.array([s.tobytes() for s in shingler(_encoded(part.column("text")))], pa.binary())], ["doc", "shingles"])
 
-    members = long_lists.select("doc").distinct()
-    wanted = among(base.select("doc", "text"), "doc", members).join(members, "doc", "left_semi").dropDuplicates(["doc"])
+    groups = _groups(long_lists, scratch)
+    mixed = groups.groupBy("v").agg(F.count(F.lit(1)).alias("size"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("v", "size")
+    members = scratch.put(by_key(groups, mixed, "v", groups.count()), "members")
+    docs = members.select("doc").distinct()
+    wanted = among(base.select("doc", "text"), "doc", docs).join(docs, "doc", "left_semi").dropDuplicates(["doc"])
     sets = wanted.mapInArrow(to_sets, "doc long, shingles binary")
-    own = long_lists.withColumn("blocks", F.ceil(F.col("size") / F.lit(BLOCK)).cast("long")).withColumn("mine", F.pmod(F.xxhash64("doc"), F.col("blocks")))
+    own = members.withColumn("blocks", F.ceil(F.col("size") / F.lit(BLOCK)).cast("long")).withColumn("mine", F.pmod(F.xxhash64("doc"), F.col("blocks")))
     other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("with")
-    dealt = own.select("v", "doc", "component", "mine", other).select("v", "doc", "component", "mine", F.least("mine", "with").alias("i"), F.greatest("mine", "with").alias("j"))
+    dealt = own.select("v", "doc", "component", "resident", "mine", other).select("v", "doc", "component", "resident", "mine", F.least("mine", "with").alias("i"), F.greatest("mine", "with").alias("j"))
 
     def run(key, x: pd.DataFrame) -> pd.DataFrame:
         _, i, j = key
-        mine, comp, ids = x["mine"].to_numpy(), x["component"].to_numpy(), x["doc"].to_numpy()
+        mine, comp, ids, resident = x["mine"].to_numpy(), x["component"].to_numpy(), x["doc"].to_numpy(), x["resident"].to_numpy()
         left, right = np.flatnonzero(mine == i), np.flatnonzero(mine == j)
         made: list[tuple[int, int]] = []
         if len(left) and len(right) and len(set(comp)) > 1:
@@ -333,6 +351,7 @@ def _links_in_blocks(long_lists: DataFrame, base: DataFrame, width: int, percent
             sizes = np.array([len(s) for s in held])
             shared = _shared_counts([held[k] for k in left], [held[k] for k in right])
             near = (100 * shared >= percent * (sizes[left][:, None] + sizes[right][None, :] - shared)) & (comp[left][:, None] != comp[right][None, :])
+            near &= resident[left][:, None] | resident[right][None, :]
             head = {c: c for c in comp.tolist()}
 
             def find(c: int) -> int:
@@ -410,7 +429,7 @@ def _links(scratch: Scratch, base: DataFrame, classes: DataFrame, width: int, pe
     y = few.select("v", F.col("doc").alias("b"), F.col("n").alias("m"), F.col("component").alias("cb"))
     crossed = x.join(y, "v").where((F.col("a") > F.col("b")) & (F.col("ca") != F.col("cb")) & near_size).select("a", "b").distinct().join(tried, ["a", "b"], "left_anti")
     rest = scratch.put(_similar_sketches(scratch.put(crossed, "crossed"), classes, scratch, percent), "like2")
-    last = _confirmed(rest, base, scratch, width, percent).union(_links_in_blocks(held.where(F.col("size") > LONG_LIST), base, width, percent))
+    last = _confirmed(rest, base, scratch, width, percent).union(_links_in_blocks(held.where(F.col("size") > LONG_LIST), base, scratch, width, percent))
     links = scratch.put(links.union(last), "links")
     scratch.drop("live", "held", "links1", "like1", "like2", "crossed")
     return links
