@@ -75,6 +75,13 @@ def text_chunks(batch: pa.RecordBatch, max_bytes: int = 1 << 20) -> Iterator[tup
         start = end
 
 
+def texts_of(batch: pa.RecordBatch, rows: int = 256) -> Iterator[str | None]:
+    """The texts of a batch, a few at a time as Python strings."""
+    column = batch.column("text")
+    for at in range(0, len(column), rows):
+        yield from column.slice(at, rows).to_pylist()
+
+
 def _offsets(column: pa.Array) -> np.ndarray:
     lengths = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False)
     return np.concatenate([[0], np.cumsum(lengths.astype(np.int64))])
@@ -85,16 +92,28 @@ def crc_fold(column: str, folds: int):
     return F.crc32(F.col(column).cast("string").cast("binary")) % F.lit(folds)
 
 
-def bounded_sample(df: DataFrame, key: str, limit: int) -> DataFrame:
-    """About ``limit`` rows, the same ones on every run, at most twice as many.
+def bounded_sample(df: DataFrame, limit: int, *key: str) -> DataFrame:
+    """At most ``limit`` rows and about as many if there are more, the same ones on every run and for every split of the table.
 
-    Only classifiers are fitted on it.  Rows are taken by a hash of their key, so no sort and no shuffle of texts is needed.
+    Only classifiers and pivots are fitted on it.  Rows are taken by a hash of ``key``, so nothing is sorted or shuffled: a threshold
+    on the hash leaves about four times the limit, in 4,096 classes of another hash, and whole classes are taken while they fit.  Rows that
+    repeat a key stand or fall together, so classes of more than an eighth of the limit are passed over.  Where that leaves
+    nothing, even without the threshold, the rows of the ``limit`` smallest hashes of all columns are taken.
     """
-    rows = df.agg(F.count(F.lit(1)).alias("n")).collect()[0]["n"]
+    rows = df.count()
     if rows <= limit:
         return df
-    scale = 1 << 30
-    return df.where(F.pmod(F.xxhash64(F.col(key)), F.lit(scale)) < int(scale * limit / rows)).limit(2 * limit)
+    scale, part = 1 << 30, F.pmod(F.xxhash64(F.lit(1), *key), F.lit(4096))
+    for some in (df.where(F.pmod(F.xxhash64(*key), F.lit(scale)) < int(scale * 4 * limit / rows)), df):
+        sizes = {r["c"]: r["n"] for r in some.groupBy(part.alias("c")).agg(F.count(F.lit(1)).alias("n")).collect()}
+        taken, left = [], limit
+        for c in sorted(sizes):
+            if sizes[c] <= min(left, max(limit // 8, 1)):
+                taken.append(c)
+                left -= sizes[c]
+        if taken:
+            return some.where(part.isin(taken))
+    return df.orderBy(F.xxhash64(*df.columns)).limit(limit)
 
 
 def among(rows: DataFrame, key: str, keys: DataFrame, most: int = 1 << 26) -> DataFrame:

@@ -50,8 +50,20 @@ def bounds(wide: int, agree: int) -> tuple[int, int]:
     return q - 1, max(1, wide + 1 - q - differ * q)
 
 
+def row_key() -> Column:
+    """Key of a row of documents: a hash of its id and text."""
+    return F.xxhash64(F.col("doc_id").cast("long"), F.col("text").cast("string"))
+
+
 def contaminated(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, agree: int = AGREE) -> DataFrame:
     """doc_id, n_items, items (sorted item ids) and best_agreement of each contaminated document."""
+    found = contaminated_rows(spark, docs, benchmark, window, agree)
+    every = F.array_sort(F.array_distinct(F.flatten(F.collect_set("items"))))
+    return found.groupBy("doc_id").agg(every.alias("items"), F.max("best").alias("best")).select("doc_id", F.size("items").cast("long").alias("n_items"), "items", F.round("best", 6).alias("best_agreement"))
+
+
+def contaminated_rows(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, agree: int = AGREE) -> DataFrame:
+    """row (the ``row_key``), doc_id, items and best: one row for each different contaminated row of ``docs``."""
     scratch = Scratch(spark, "leaks")
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), words(F.col("text")).alias("w"))
     items = scratch.put(items.where(F.size("w") >= SPAN).withColumn("h", F.transform("w", lambda x: F.xxhash64(x))), "items")
@@ -65,7 +77,7 @@ def contaminated(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, win
     size = known.count()
 
     base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    base = base.withColumn("row", F.xxhash64("doc_id", "text"))
+    base = base.withColumn("row", row_key())
     hashed = F.transform(words(F.col("text")), lambda x: F.xxhash64(x)).alias("h")
     found = base.select("doc_id", "row", hashed).select("doc_id", "row", F.explode(F.concat(none, *(seeds(F.col("h"), m) for m in masks))).alias("s")).select("doc_id", "row", "s.seed", F.col("s.at").alias("doc_at"))
     hits = found.join(F.broadcast(known) if size <= BROADCAST_ROWS else known, "seed")
@@ -81,6 +93,6 @@ def contaminated(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, win
     same = F.transform("item", lambda x, i: F.coalesce((F.get("h", i + F.col("shift")) == x) & (i + F.col("shift") >= 0), F.lit(False)).cast("int"))
     stretch = F.least(F.lit(window), F.size("same"))
     sums = F.transform(F.sequence(F.lit(1), F.size("same") - F.col("wide") + 1), lambda i: F.aggregate(F.slice("same", i, F.col("wide")), F.lit(0), lambda a, b: a + b))
-    judged = pairs.select("doc_id", "item_id", same.alias("same")).withColumn("wide", stretch).withColumn("best", F.array_max(sums))
+    judged = pairs.select("row", "doc_id", "item_id", same.alias("same")).withColumn("wide", stretch).withColumn("best", F.array_max(sums))
     judged = judged.where(F.col("best") * 100 >= F.lit(agree) * F.col("wide"))
-    return judged.groupBy("doc_id").agg(F.collect_set("item_id").alias("items"), F.max(F.col("best") / F.col("wide")).alias("best_agreement")).select("doc_id", F.size("items").cast("long").alias("n_items"), F.array_sort("items").alias("items"), F.round("best_agreement", 6).alias("best_agreement"))
+    return judged.groupBy("row", "doc_id").agg(F.collect_set("item_id").alias("items"), F.max(F.col("best") / F.col("wide")).alias("best"))

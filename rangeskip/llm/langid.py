@@ -126,7 +126,7 @@ def train(docs: DataFrame, sample: int = 3000) -> Model | None:
                 yield pa.RecordBatch.from_arrays([part.column("key"), part.column("lang"), pa.array([x.tobytes() for x in shares], pa.binary())], ["key", "lang", "shares"])
 
     known = docs.select("doc_id", F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang")).where("text is not null and lang is not null")
-    rows = bounded_sample(known, "doc_id", sample).select(F.xxhash64("doc_id", "text").alias("key"), "lang", "text")
+    rows = bounded_sample(known, sample, "doc_id", "text").select(F.xxhash64("doc_id", "text").alias("key"), "lang", "text")
     got = rows.mapInArrow(run, "key long, lang string, shares binary").toArrow()
     if not got.num_rows:
         return None
@@ -149,30 +149,30 @@ def identify(docs: DataFrame, model: Model | None) -> DataFrame:
     The whole text is read, nothing else.
     """
     keep = [c for c in docs.columns if c not in ("lang_pred", "score", "accepted")]
-    # A text that is no string is read beside the column that stays.
-    read = "text" if docs.schema["text"].dataType.simpleString() == "string" and "text" in keep else "__text"
-    base = docs.select(*keep) if read == "text" else docs.select(*keep, F.col("text").cast("string").alias("__text"))
-    fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema]
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            texts = batch.column(read)
-            whole = batch.select(keep)
-            names, scores, good = [], [], []
-            for a, b in text_chunks(pa.RecordBatch.from_arrays([texts], ["text"]), 1 << 19):
-                part = [t if t and has_letter(t) else None for t in texts.slice(a, b - a).to_pylist()]
-                if model is None or not any(part):
-                    names += [UND] * len(part)
-                    scores += [0.0] * len(part)
-                    good += [False] * len(part)
-                    continue
-                for at in range(0, len(part), 64):
-                    few = part[at : at + 64]
-                    p = model.probabilities(ngram_shares([cleaned(t or "") for t in few]))
-                    best = p.max(axis=1)
-                    names += [model.langs[k] if t else UND for k, t in zip(p.argmax(axis=1), few, strict=True)]
-                    scores += [float(s) if t else 0.0 for s, t in zip(best, few, strict=True)]
-                    good += [bool(t) and bool(s >= model.threshold) for s, t in zip(best, few, strict=True)]
-            yield pa.RecordBatch.from_arrays([*whole.columns, pa.array(names, pa.string()), pa.array(scores, pa.float64()), pa.array(good, pa.bool_())], [*keep, "lang_pred", "score", "accepted"])
-
-    return base.mapInArrow(run, ", ".join([*fields, "lang_pred string", "score double", "accepted boolean"]))
+    found = with_prediction(docs, model, "__found")
+    return found.select(*keep, "__found.lang_pred", "__found.score", "__found.accepted")
+
+
+def with_prediction(docs: DataFrame, model: Model | None, name: str) -> DataFrame:
+    """All columns of ``docs`` and a struct ``name`` of lang_pred, score and accepted."""
+
+    @F.arrow_udf("lang_pred string, score double, accepted boolean")
+    def predict(texts: pa.Array) -> pa.Array:
+        names, scores, good = [], [], []
+        for a, b in text_chunks(pa.RecordBatch.from_arrays([texts], ["text"]), 1 << 19):
+            part = [t if t and has_letter(t) else None for t in texts.slice(a, b - a).to_pylist()]
+            if model is None or not any(part):
+                names += [UND] * len(part)
+                scores += [0.0] * len(part)
+                good += [False] * len(part)
+                continue
+            for at in range(0, len(part), 64):
+                few = part[at : at + 64]
+                p = model.probabilities(ngram_shares([cleaned(t or "") for t in few]))
+                best = p.max(axis=1)
+                names += [model.langs[k] if t else UND for k, t in zip(p.argmax(axis=1), few, strict=True)]
+                scores += [float(s) if t else 0.0 for s, t in zip(best, few, strict=True)]
+                good += [bool(t) and bool(s >= model.threshold) for s, t in zip(best, few, strict=True)]
+        return pa.StructArray.from_arrays([pa.array(names, pa.string()), pa.array(scores, pa.float64()), pa.array(good, pa.bool_())], ["lang_pred", "score", "accepted"])
+
+    return docs.withColumn(name, predict(F.col("text").cast("string")))

@@ -9,7 +9,7 @@ How it stays linear on hot values, exactly:
 * documents with equal shingle sets form one class; only a representative goes on;
 * of the 32 lowest retained values of a representative only the rarest are posted.  ``least_shared`` tells for a set of n
   shingles how many of them any similar set shares at least: for small sets by counting, for larger ones with a probability of
-  error of at most 2e-8 at the very threshold (at 80 hundredths 20 of 25, and 12 of 32 for the largest).  The first
+  error of at most 2e-8 at the very threshold (at 80 hundredths 20 of 25, and 11 of 32 for the largest).  The first
   shared value, rarest first, is then posted by both.  Passages that many documents share thus leave the lists, unless they
   make up most of a text;
 * each list links its members to a few leaders first.  Most near copies then fall into one component, and only pairs of

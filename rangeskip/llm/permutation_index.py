@@ -77,7 +77,7 @@ def search(
     # Of equal vectors the k + 1 smallest ids can be among the nearest of anything.
     first = Window.partitionBy("embedding").orderBy("vec_id")
     unique = scratch.put(good.withColumn("n", F.row_number().over(first)).where(F.col("n") <= k + 1).groupBy("embedding").agg(F.array_sort(F.collect_list("vec_id")).alias("ids")).withColumn("key", F.col("ids")[0]), "unique")
-    sample = bounded_sample(unique.select("key", "embedding"), "key", 8 * pivots).orderBy("key").toArrow()
+    sample = bounded_sample(unique.select("key", "embedding"), 8 * pivots, "key").orderBy("key").toArrow()
     picked = _vectors(sample.column("embedding").combine_chunks())
     picked = picked[np.random.default_rng(seed).permutation(len(picked))[:pivots]]
     length, n_files = min(order, len(picked)), min(files, len(picked))

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch
+from .common import Scratch, texts_of
 
 # The kinds in their order, and the formats that define them.
 KINDS = ("email", "ip", "card", "phone")
@@ -123,7 +123,7 @@ def mentions(docs: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out: list[tuple[str, str, bool]] = []
-            for text in batch.column("text").to_pylist():
+            for text in texts_of(batch):
                 if text and ("@" in text or _DIGIT.search(text)):
                     base = base_spans(text)
                     places = [(s, e, True) for s, e, _ in base] + [(s, e, False) for s, e in candidates(text, base)]
@@ -151,7 +151,7 @@ def places(docs: DataFrame, patterns: frozenset[str]) -> DataFrame:
             return seen.setdefault(raw, b if (b := _word(raw)) in last else "")
 
         for batch in batches:
-            for text in batch.column("text").to_pylist():
+            for text in texts_of(batch):
                 raw = text.split() if text else []
                 for i in [i for i, w in enumerate(raw) if (seen[w] if w in seen else cue(w))]:
                     b = seen[raw[i]] if raw[i] in seen else cue(raw[i])
@@ -213,7 +213,7 @@ def find(docs: DataFrame, patterns: list[str]) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("kind", pa.string()), ("base", pa.bool_())]))
         for batch in batches:
-            out = [[{"start": s, "end": e, "kind": k, "base": k != FOUND} for s, e, k in all_spans(t or "", known)[1]] for t in batch.column("text").to_pylist()]
+            out = [[{"start": s, "end": e, "kind": k, "base": k != FOUND} for s, e, k in all_spans(t or "", known)[1]] for t in texts_of(batch)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(out, kind)], ["doc_id", "spans"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, spans array<struct<start:bigint,end:bigint,kind:string,base:boolean>>")
@@ -230,6 +230,15 @@ def digest(found: DataFrame) -> DataFrame:
     return found.select("doc_id", *counts, F.sha2(text(F.filter("spans", lambda s: s["base"])).cast("binary"), 256).alias("base_sha256"), text(F.col("spans")).alias("spans"))
 
 
+def _redact(text: str, known: frozenset[str]) -> str:
+    pieces, at = [], 0
+    for s, e, k in all_spans(text, known)[1]:
+        if s >= at:
+            pieces += [text[at:s], f"<{k}>"]
+        at = max(at, e)
+    return "".join([*pieces, text[at:]]) if pieces else text
+
+
 def redacted(docs: DataFrame, patterns: list[str]) -> DataFrame:
     """``docs`` with every span of its text replaced by its kind in angle brackets; where spans overlap, by the first one's."""
     known = frozenset(patterns)
@@ -237,15 +246,8 @@ def redacted(docs: DataFrame, patterns: list[str]) -> DataFrame:
     @F.arrow_udf("string")
     def clean(column: pa.Array) -> pa.Array:
         out = []
-        for text in column.to_pylist():
-            if text:
-                pieces, at = [], 0
-                for s, e, k in all_spans(text, known)[1]:
-                    if s >= at:
-                        pieces += [text[at:s], f"<{k}>"]
-                    at = max(at, e)
-                text = "".join([*pieces, text[at:]]) if pieces else text
-            out.append(text)
-        return pa.array(out, pa.string())
+        for at in range(0, len(column), 256):
+            out.append(pa.array([_redact(t, known) if t else t for t in column.slice(at, 256).to_pylist()], pa.string()))
+        return pa.concat_arrays(out) if out else pa.array([], pa.string())
 
     return docs.withColumn("text", clean(F.col("text").cast("string")))

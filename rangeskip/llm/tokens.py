@@ -132,15 +132,27 @@ class ChunkTokenizer:
 
         spec = json.loads(Path(path).read_text())
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        # Strings that the tokenizer knows as whole tokens are found in the raw text first; what stands between them is encoded by itself.
+        added = {t["content"]: t["id"] for t in spec["added_tokens"]}
+        if any(t["normalized"] or t["lstrip"] or t["rstrip"] or t["single_word"] for t in spec["added_tokens"]):
+            raise ValueError("added tokens that are not matched as they stand")
+        self.whole = re.compile("(" + "|".join(map(re.escape, added)) + ")") if added else None
+        self.added = added
+        self.tokenizer.encode_special_tokens = True  # chunks hold none of them, at most what lower-casing made to look like one
         if self.tokenizer.get_vocab_size() > 1 << 16:
             raise ValueError("ids over 16 bits")
         split = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
         self.merger = PairMerger(spec) if split == _PIECES.pattern and not spec["model"].get("ignore_merges") else None
-        self.known: dict[str, bytes] = {}
+        self.known: dict[str | int, bytes] = {}
         self.remembered = remembered
 
-    def chunks(self, text: str) -> list[str]:
+    def chunks(self, text: str) -> list:
+        """Chunks as strings, and added tokens as their ids."""
+        if self.whole and self.whole.search(text):
+            return [c for part in self.whole.split(text) for c in ([self.added[part]] if part in self.added else self._cut(part))]
+        return self._cut(text)
+
+    def _cut(self, text: str) -> list[str]:
         if not _HIGH.search(text):
             text = text.lower()  # fewer distinct chunks; higher characters could compose differently when lower-cased first
         return [c for c in _BLANK.split(text) if c] if _ODD.search(text) else text.split()
@@ -181,7 +193,8 @@ class ChunkTokenizer:
             self.known = {}
         known, cut = self.known, [self.chunks(t) if t else [] for t in texts]
         if new := set(chain.from_iterable(cut)).difference(known):
-            self._learn(list(new))
+            known.update((i, np.array([i], np.uint16).tobytes()) for i in new.intersection(self.added.values()))
+            self._learn([c for c in new if c not in known])
         return [np.frombuffer(b"".join(map(known.__getitem__, own)), np.uint16) for own in cut]
 
 
@@ -196,9 +209,9 @@ def tokenizer_of(path: str, remembered: int = REMEMBERED) -> ChunkTokenizer:
     return _shared[path]
 
 
-def groups_of(texts: list, sizes: int = 400) -> Iterator[tuple[int, list]]:
+def groups_of(texts: pa.Array, sizes: int = 400) -> Iterator[tuple[int, list]]:
     for at in range(0, len(texts), sizes):
-        yield at, texts[at : at + sizes]
+        yield at, texts.slice(at, sizes).to_pylist()
 
 
 class RoomTree:
@@ -295,7 +308,7 @@ def pack_binary(docs: DataFrame, path: str | None = None, length: int = 2048, en
 
         for batch in batches:
             ids = batch.column("doc_id").to_pylist()
-            for at, texts in groups_of(batch.column("text").to_pylist()):
+            for at, texts in groups_of(batch.column("text")):
                 for doc, own in zip(ids[at:], tokenizer(texts), strict=False):
                     own = np.append(own, np.uint16(end_id))
                     held += [(doc, k, s, own[s : s + n]) for k, (s, n) in enumerate(pieces_of(len(own), length))]
@@ -332,7 +345,7 @@ def token_pieces(docs: DataFrame, path: str | None = None, length: int = 2048, e
         for batch in batches:
             docs_in = batch.column("doc_id").to_pylist()
             out: list[list] = [[] for _ in range(6)]
-            for at, texts in groups_of(batch.column("text").to_pylist()):
+            for at, texts in groups_of(batch.column("text")):
                 for doc, own in zip(docs_in[at:], tokenizer(texts), strict=False):
                     own = np.append(own, np.uint16(end_id)).astype("<u4")
                     for k, (s, n) in enumerate(pieces_of(len(own), length)):

@@ -214,13 +214,14 @@ def fit_trees(x: np.ndarray, y: np.ndarray, trees: int = 60, depth: int = 3, rat
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = 8000) -> tuple[Lexicon, Trees]:
-    """Lexicon and trees from at most about ``sample`` labelled rows.
+    """Lexicon and trees from at most ``sample`` labels; ids that documents repeat give at most ``2 * sample`` rows of text.
 
     Half of the sampled rows teach the lexicon, the others the trees, so that the trees see the lexicon as new texts do.
     """
     marks = labels.select("doc_id", F.col("toxic").cast("int").alias("toxic")).where("doc_id is not null and toxic is not null").groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    picked = bounded_sample(marks, "doc_id", sample)
-    rows = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).join(F.broadcast(picked), "doc_id").orderBy("doc_id", "text").toArrow()
+    picked = bounded_sample(marks, sample, "doc_id")
+    found = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).join(F.broadcast(picked), "doc_id")
+    rows = bounded_sample(found, 2 * sample, "doc_id", "text").orderBy("doc_id", "text").toArrow()
     texts, y = rows.column("text").to_pylist(), [int(v > 0) for v in rows.column("toxic").to_pylist()]
     lexicon = learn_lexicon(texts[0::2], y[0::2])
     if not texts:

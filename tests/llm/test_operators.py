@@ -11,8 +11,10 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from tokenizers import Tokenizer
 
 from rangeskip.llm import chat, decontaminate, langid, near_dedup, packing, permutation_index, pii, queries, tokens, toxicity, url_rules
+from rangeskip.llm.common import bounded_sample
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, score string, component string, row string"
 
@@ -30,8 +32,8 @@ def shingles(text, width=4):
     return {b" ".join(w)} - {b""} if len(w) < width else {b" ".join(w[i : i + width]) for i in range(len(w) - width + 1)}
 
 
-def brute_components(rows):
-    sets = {i: shingles(t) for i, t in rows}
+def brute_components(rows, width=4):
+    sets = {i: shingles(t, width) for i, t in rows}
     head = {i: i for i in sets}
 
     def find(i):
@@ -159,16 +161,21 @@ def tokenizer():
     return tokens.ChunkTokenizer(tokens.default_path())
 
 
+SPECIAL = st.lists(st.sampled_from(["<|endoftext|>", "<|startoftext|>", "<|EndOfText|>", "<|", "|>", "endoftext", " ", "A", "é", "'s", "\n"]), max_size=10).map("".join)
+
+
 def test_chunk_tokenizer_equals_library(tokenizer):
-    @settings(max_examples=300, deadline=None)
-    @given(st.one_of(LETTERS, st.text(max_size=30)))
+    library = Tokenizer.from_file(tokens.default_path())  # as it is, special strings included
+
+    @settings(max_examples=600, deadline=None)
+    @given(st.one_of(LETTERS, SPECIAL, st.text(max_size=30)))
     def check(text):
-        want = tokenizer.tokenizer.encode(text, add_special_tokens=False).ids
+        want = library.encode(text, add_special_tokens=False).ids
         assert tokenizer([text])[0].tolist() == want
 
     check()
     odd = ["a" + chr(c) + "b" for c in [*range(1, 0x3100), 0xFEFF, 0x1D400]]
-    want = [e.ids for e in tokenizer.tokenizer.encode_batch(odd, add_special_tokens=False)]
+    want = [e.ids for e in library.encode_batch(odd, add_special_tokens=False)]
     assert [x.tolist() for x in tokenizer(odd)] == want
 
 
@@ -401,7 +408,7 @@ def test_pipeline_stages(spark, sf_dir):
     kept = corpus_pipeline.language(spark, docs, sf_dir)
     assert kept.schema == docs.schema and kept.count() >= 0.99 * docs.count()
     single = corpus_pipeline.near_duplicates(spark, kept, sf_dir)
-    groups = brute_components([(r["doc_id"], r["text"]) for r in kept.collect()])
+    groups = brute_components([(r["doc_id"], r["text"]) for r in kept.collect()], 5)
     assert sorted(r["doc_id"] for r in single.collect()) == sorted(set(groups.values()))
     clean = corpus_pipeline.leaks(spark, single, sf_dir)
     assert not [r for r in clean.collect() if any(b in r["text"] for b in bench)]
@@ -412,6 +419,90 @@ def test_pipeline_stages(spark, sf_dir):
     assert repeated.count() == repeated.select("doc_id").distinct().count()
 
 
+def test_pipeline_judges_rows_not_ids(spark, sf_dir):
+    import corpus_pipeline
+
+    rng = random.Random(9)
+    words = [w for r in spark.read.parquet(f"{sf_dir}/documents.parquet").where("lang = 'en'").limit(40).collect() for w in r["text"].split()]
+
+    def prose(n=60):
+        return " ".join(rng.choices(words, k=n))
+
+    a, b, c, d, e = (prose() for _ in range(5))
+    bench = spark.read.parquet(f"{sf_dir}/benchmark.parquet").collect()[0]["text"]
+    near = " ".join(["changed", *a.split()[1:]])
+    # Ids that stand for several texts, rows without an id, repeated rows that differ elsewhere, texts without words.
+    rows = [(3, a, "x"), (7, a, "x"), (7, b, "x"), (9, c, "q"), (9, c, "p"), (9, d, "x"), (None, e, "x"), (11, e, "x"), (None, d, "x"), (None, near, "x"), (5, "", "x"), (5, "", "x"), (6, None, "x"), (20, f"{prose(9)} {bench}", "x"), (20, prose(), "x")]
+    docs = spark.createDataFrame([(i, t, "en", s, len(t or ""), 0.5, "k", 1.5, "l") for i, t, s in rows], "doc_id long, text string, lang string, source string, n_chars long, score double, component_id string, row double, lang_pred string")
+    whole = lambda df: sorted(map(repr, map(tuple, df.collect())))
+
+    order = sorted(range(len(rows)), key=lambda k: (rows[k][0] is None, rows[k][0] or 0, rows[k][2]))
+    head = {k: k for k in order}
+    for x, k in enumerate(order):
+        for j in order[:x]:
+            s, t = shingles(rows[j][1], 5), shingles(rows[k][1], 5)
+            if s and 100 * len(s & t) >= 80 * len(s | t):
+                head[k] = head[j]
+                break
+    want = whole(docs.limit(0).union(spark.createDataFrame([r for k, r in enumerate(docs.collect()) if head[k] == k], docs.schema)))
+    single = corpus_pipeline.near_duplicates(spark, docs, sf_dir)
+    assert single.schema == docs.schema and whole(single) == want and {(7, b), (9, c), (9, d)} <= {(r["doc_id"], r["text"]) for r in single.collect()}
+    assert [r["source"] for r in single.where(F.col("text") == c).collect()] == ["p"]
+    clean = corpus_pipeline.leaks(spark, docs, sf_dir)
+    assert clean.schema == docs.schema and whole(clean) == whole(docs.where(~F.coalesce(F.contains("text", F.lit(bench)), F.lit(False))))
+    assert corpus_pipeline.leaks(spark, docs.withColumn("doc_id", F.lit(None).cast("long")), sf_dir).count() == len(rows) - 1
+    known = corpus_pipeline.language(spark, docs, sf_dir)
+    assert known.schema == docs.schema and set(whole(known)) <= set(whole(docs)) and {r["score"] for r in known.collect()} == {0.5}
+    assert whole(corpus_pipeline.language(spark, docs, sf_dir)) == whole(known)
+    private = corpus_pipeline.personal_data(spark, docs, sf_dir)
+    assert private.schema == docs.schema and private.count() == len(rows)
+    pieces = [(r["doc_id"], r["ids_crc32"]) for r in corpus_pipeline.packed(spark, docs, sf_dir).collect()]
+    assert len(pieces) == len(rows)
+    for _, stage in corpus_pipeline.STAGES:
+        assert stage(spark, docs.limit(0), sf_dir).count() == 0
+
+
+def test_samples_are_bounded_and_stable(spark):
+    def size(df, limit):
+        got = sorted(map(tuple, bounded_sample(df, limit, "doc_id", "text").collect()))
+        assert got == sorted(map(tuple, bounded_sample(df.repartition(5), limit, "doc_id", "text").collect())) and len(got) <= limit
+        return len(got)
+
+    rows = spark.range(9000).select((F.col("id") % 7).alias("doc_id"), F.col("id").cast("string").alias("text"))
+    assert size(rows, 3000) > 1500 and size(rows.limit(10), 3000) == 10 and size(rows.limit(0), 3000) == 0
+    assert size(rows.withColumn("text", F.lit("same")), 3000) == 3000
+    assert size(rows.withColumn("doc_id", F.lit(0)).withColumn("text", F.when(F.col("text") < 3, "same").otherwise(F.col("text"))), 300) > 100
+
+
+def test_shared_values_bound():
+    least = near_dedup.least_shared(80)
+    assert least[1] == 1 and least[5] == 4 and least[25] == 20 and least[near_dedup.TABLE] == 11 and min(least[200:]) >= 11
+    rng = np.random.default_rng(8)
+    for n in (20, 30, 40, 60, 120, 400):
+        for _ in range(300):
+            union = rng.permutation(1 << 20)[: n * 100 // 80]
+            common = -(-80 * len(union) // 100)
+            split = rng.integers(0, len(union) - common + 1)
+            a, b = set(union[: common + split].tolist()), set([*union[:common].tolist(), *union[common + split :].tolist()])
+            shared = len(set(sorted(a)[:32]) & set(sorted(b)[:32]))
+            assert shared >= least[min(len(a), near_dedup.TABLE)] and shared >= least[min(len(b), near_dedup.TABLE)]
+    with pytest.raises(ValueError):
+        near_dedup.least_shared(20)
+
+
+def test_components_of_long_chains_and_hubs(spark):
+    from rangeskip.llm.common import Scratch
+
+    links = [(i, i + 1) for i in range(1, 300)] + [(1000, 1000 + i) for i in range(1, 400)]
+    df = spark.createDataFrame(links, "a long, b long")
+    want = {i: 1 for i in range(1, 301)} | {1000 + i: 1000 for i in range(400)}
+    for one_task in (10**6, 0):
+        got = near_dedup.components(df, Scratch(spark, "test"), "c", one_task=one_task).collect()
+        assert {r["doc"]: r["component"] for r in got} == want and len(got) == len(want)
+    with pytest.raises(RuntimeError):
+        near_dedup.components(df, Scratch(spark, "test"), "c", most=2)
+
+
 def test_url_rules_read_the_whole_url(spark):
     deep = "/".join(f"d{k}" for k in range(30))
     bad = [
