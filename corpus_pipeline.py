@@ -1,7 +1,8 @@
 """A training corpus in five stages: language, near duplicates, benchmark leaks, personal data, packing.
 
 Each stage takes (spark, docs, sf_dir), ``docs`` being what the stage before it kept, written as Parquet and read again.  All but the
-last return the columns of ``docs``.
+last return the columns of ``docs``.  Rows are told apart by a hash of their id and text, never by the id alone, so rows that repeat an id or have
+none are judged each by its own text; no stage reads columns but doc_id and text, and those that it does not change stay as they are.
 """
 
 from __future__ import annotations
@@ -12,53 +13,50 @@ from pyspark.sql import functions as F
 from rangeskip.llm import decontaminate, langid, near_dedup, packing, pii
 from rangeskip.llm.common import Scratch, without
 
-
-ARROW_ROWS = 1000
-
-
-def bounded_batches(spark: SparkSession) -> None:
-    """Whole texts go to Python workers in small batches: stages return plans, so this has to hold until they are written."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    spark.conf.set(key, min(ARROW_ROWS, int(spark.conf.get(key)) or ARROW_ROWS))
+WIDTH = 5  # words of a shingle
+KEY = "__row_key"
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose language is identified with enough confidence."""
-    bounded_batches(spark)
     model = langid.train(docs)
-    marked = langid.identify(docs, model)
-    return marked.where("accepted").select(*docs.columns)
+    return langid.with_prediction(docs, model, "__found").where("__found.accepted").select(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates: the one with the smallest id, once."""
-    bounded_batches(spark)
+    """One document of each group of near duplicates: the one with the smallest id, once; documents without words stay.
+
+    Of rows that repeat both id and text the one whose columns, written as JSON, come first stays.
+    """
     scratch = Scratch(spark, "kept")
-    found = scratch.put(near_dedup.near_duplicates(spark, docs).select("doc_id", "kept"), "found")
-    rest = without(docs, found.where("not kept"), "doc_id")
-    again = scratch.put(found.groupBy("doc_id").count().where("count > 1 and doc_id is not null").select("doc_id"), "again")
+    found = scratch.put(near_dedup.judged(spark, docs, WIDTH).select(F.col("doc").alias(KEY), "head", (F.col("n_shingles") == 0).alias("empty")), "found")
+    keyed = docs.withColumn(KEY, near_dedup.row_key())
+    rest = without(keyed, found.where("not head"), KEY)
+    again = scratch.put(found.where("head and not empty").groupBy(KEY).count().where("count > 1").select(KEY), "again")
     if again.isEmpty():
-        return rest
-    once = without(rest, again, "doc_id")
-    return once.unionByName(rest.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns))
+        return rest.select(*docs.columns)
+    whole = F.struct(*docs.columns)
+    first = rest.join(again, KEY, "left_semi").groupBy(KEY).agg(F.min_by(whole, F.to_json(whole)).alias("first")).select("first.*")
+    return without(rest, again, KEY).select(*docs.columns).unionByName(first)
 
 
 def leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without benchmark passages."""
-    found = decontaminate.contaminated(spark, docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
-    return without(docs, Scratch(spark, "leaked").put(found.select("doc_id"), "found"), "doc_id")
+    found = decontaminate.contaminated_rows(spark, docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    keyed = docs.withColumn(KEY, decontaminate.row_key())
+    return without(keyed, Scratch(spark, "leaked").put(found.select(F.col("row").alias(KEY)), "found"), KEY).select(*docs.columns)
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, with personal data replaced by its kind."""
-    bounded_batches(spark)
     clean = pii.redacted(docs, pii.learn_patterns(spark, docs))
-    return clean.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
+    if "n_chars" in docs.columns:
+        clean = clean.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
+    return clean.select(*docs.columns)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of all documents, packed into sequences."""
-    bounded_batches(spark)
     return packing.pack(spark, docs, remembered=300_000)
 
 
