@@ -140,13 +140,15 @@ def among(rows: DataFrame, key: str, keys: DataFrame, most: int = 1 << 26) -> Da
 def by_key(rows: DataFrame, per_key: DataFrame, key: str, total: int, share: int = 1000) -> DataFrame:
     """``rows`` joined with ``per_key``, whose keys are unique and whose ``size`` tells how many of the ``total`` rows have the key.
 
-    Keys of more than a share of all rows, of which there are fewer than ``share``, are joined by a broadcast, so no task gets such
-    a key's rows; the others are shuffled.
+    Keys of more than a share of all rows, of which there are fewer than ``share``, are named on the driver and joined by a broadcast, so no
+    task gets such a key's rows; the others are shuffled.
     """
     limit = max(total // share, 64)
-    hot = F.broadcast(per_key.where(F.col("size") > limit))
-    light = rows.join(hot.select(key), key, "left_anti").join(per_key.where(F.col("size") <= limit).hint("merge"), key)
-    return light.unionByName(rows.join(hot, key))
+    hot = [r[key] for r in per_key.where(F.col("size") > limit).select(key).collect()]
+    if not hot:
+        return rows.join(per_key.hint("merge"), key)
+    light = rows.where(~F.col(key).isin(hot)).join(per_key.where(~F.col(key).isin(hot)).hint("merge"), key)
+    return light.unionByName(rows.where(F.col(key).isin(hot)).join(F.broadcast(per_key.where(F.col(key).isin(hot))), key))
 
 
 def mix64(x: np.ndarray) -> np.ndarray:

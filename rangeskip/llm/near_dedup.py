@@ -194,17 +194,18 @@ def _with_both(pairs: DataFrame, held: DataFrame, x: str, scratch: Scratch, repe
     ends = pairs.select(F.col("a").alias("doc"), "a", "b").union(pairs.select(F.col("b").alias("doc"), "a", "b"))
     often = scratch.put(ends.groupBy("doc").agg(F.count(F.lit(1)).alias("pairs")), "ends")
     total = often.agg(F.sum("pairs")).collect()[0][0] or 0
-    heavy = F.broadcast(often.where(F.col("pairs") > F.greatest(F.lit(total // 1000), F.lit(4 * spread))).select("doc", F.lit(True).alias("heavy")))
-    copies = F.when(F.col("heavy"), F.sequence(F.lit(0), F.lit(spread - 1))).otherwise(F.array(F.lit(0)))
-    wanted = among(held.select("doc", x), "doc", often.select("doc")).join(heavy, "doc", "left").select("doc", x, F.explode(copies).alias("copy"))
-    wanted = wanted.dropDuplicates(["doc", "copy"]) if repeats else wanted.repartition("doc", "copy")
-    dealt = pairs
-    for side, other in (("a", "b"), ("b", "a")):
-        flagged = dealt.join(heavy.withColumnRenamed("doc", side), side, "left")
-        dealt = flagged.withColumn(f"copy_{side}", F.when(F.col("heavy"), F.pmod(F.xxhash64(other), F.lit(spread)).cast("int")).otherwise(0)).drop("heavy")
+    heavy = [r["doc"] for r in often.where(F.col("pairs") > max(total // 1000, 4 * spread)).select("doc").collect()]
+
+    wanted, dealt, keys = among(held.select("doc", x), "doc", often.select("doc")), pairs, ["doc"]
+    if heavy:
+        every = F.when(F.col("doc").isin(heavy), F.sequence(F.lit(0), F.lit(spread - 1))).otherwise(F.array(F.lit(0)))
+        wanted, keys = wanted.withColumn("copy", F.explode(every)), ["doc", "copy"]
+        for side, other in (("a", "b"), ("b", "a")):
+            dealt = dealt.withColumn(f"copy_{side}", F.when(F.col(side).isin(heavy), F.pmod(F.xxhash64(other), F.lit(spread)).cast("int")).otherwise(0))
+    wanted = wanted.dropDuplicates(keys) if repeats else wanted.repartition(*keys)
     for side in ("a", "b"):
-        own = wanted.select(F.col("doc").alias(side), F.col("copy").alias(f"copy_{side}"), F.col(x).alias(f"x{side}"))
-        dealt = dealt.join(own.hint("merge"), [side, f"copy_{side}"])
+        names = {"doc": side, "copy": f"copy_{side}", x: f"x{side}"}
+        dealt = dealt.join(wanted.withColumnsRenamed(names).hint("merge"), [names[k] for k in keys])
     return dealt.select("a", "b", "xa", "xb")
 
 
@@ -333,6 +334,7 @@ def _links_in_blocks(long_lists: DataFrame, base: DataFrame, scratch: Scratch, w
 
     groups = _groups(long_lists, scratch)
     mixed = groups.groupBy("v").agg(F.count(F.lit(1)).alias("size"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("v", "size")
+    mixed = scratch.put(mixed, "mixed-homes")
     members = scratch.put(by_key(groups, mixed, "v", groups.count()), "members")
     docs = members.select("doc").distinct()
     wanted = among(base.select("doc", "text"), "doc", docs).join(docs, "doc", "left_semi").dropDuplicates(["doc"])
@@ -423,6 +425,7 @@ def _links(scratch: Scratch, base: DataFrame, classes: DataFrame, width: int, pe
     # Postings of lists that still hold several components.
     held = _with_component(live.where("size > 2").select("v", "doc", "n", "size"), components(links, scratch, "round"))
     mixed = held.groupBy("v").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.first("size").alias("size")).where("c0 <> c1").select("v", "size")
+    mixed = scratch.put(mixed, "mixed")
     held = scratch.put(by_key(held.drop("size"), mixed, "v", total), "held")
     few = held.where(F.col("size") <= LONG_LIST)
     x = few.select("v", F.col("doc").alias("a"), "n", F.col("component").alias("ca"))

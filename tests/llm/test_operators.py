@@ -522,3 +522,18 @@ def test_long_tokens_are_candidates():
     text = f"key {'a1b2' * 32} and {'9' * 88}, short x123y"
     assert [text[s:e] for s, e in pii.candidates(text, [])] == ["a1b2" * 32, "9" * 88, "x123y"]
     assert list(pii.candidates("z" * 200_000 + "123", [])) == [(0, 200_003)]
+
+
+def test_hot_keys_and_hubs_lose_no_row(spark):
+    from rangeskip.llm.common import Scratch, among, by_key
+
+    rows = spark.range(3000).select(F.when(F.col("id") < 1500, F.lit(7)).otherwise(F.col("id")).alias("v"), "id")
+    per_key = rows.groupBy("v").agg(F.count(F.lit(1)).alias("size"))
+    got = by_key(rows, per_key, "v", 3000).collect()
+    assert sorted(r["id"] for r in got) == list(range(3000)) and all(r["size"] == (1500 if r["v"] == 7 else 1) for r in got)
+    some = among(rows, "v", rows.where("v = 7 or v = 2000").select(F.col("v").alias("k")).distinct())
+    assert {r["id"] for r in some.collect()} >= {*range(1500), 2000} and some.count() < 1700
+    held = spark.range(700).select(F.col("id").alias("doc"), F.concat(F.lit("t"), "id").alias("text"))
+    pairs = spark.range(1, 700).select(F.when(F.col("id") < 600, F.lit(0)).otherwise(F.col("id") - 1).alias("b"), F.col("id").alias("a"))
+    both = near_dedup._with_both(pairs, held.union(held), "text", Scratch(spark, "test"), repeats=True).collect()
+    assert len(both) == 699 and all((r["xa"], r["xb"]) == (f"t{r['a']}", f"t{r['b']}") for r in both)
