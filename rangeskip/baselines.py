@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .plans.lookup import within
+from .plans.lookup import small, within
 
 
 def minmax(values: DataFrame) -> DataFrame:
@@ -19,12 +19,12 @@ def minmax(values: DataFrame) -> DataFrame:
 
 def _hits(log: DataFrame, ranges: DataFrame) -> DataFrame:
     asked = log.select("pred_id", F.col("lo").alias("p_lo"), F.col("hi").alias("p_hi"))
-    return ranges.join(F.broadcast(asked), (F.col("p_lo") <= F.col("hi")) & (F.col("p_hi") >= F.col("lo")) & (F.col("p_lo") <= F.col("p_hi"))).select("pred_id", "part_id").distinct()
+    return ranges.join(small(asked), (F.col("p_lo") <= F.col("hi")) & (F.col("p_hi") >= F.col("lo")) & (F.col("p_lo") <= F.col("p_hi"))).select("pred_id", "part_id").distinct()
 
 
 def all_pairs(log: DataFrame, parts: DataFrame, hits: DataFrame) -> DataFrame:
     """(pred_id, part_id, keep) from the kept pairs."""
-    every = parts.select("part_id").distinct().crossJoin(F.broadcast(log.select("pred_id").distinct()))
+    every = parts.select("part_id").distinct().crossJoin(small(log.select("pred_id").distinct()))
     return every.join(hits.withColumn("hit", F.lit(True)), ["pred_id", "part_id"], "left").select("pred_id", "part_id", F.coalesce("hit", F.lit(False)).alias("keep"))
 
 
@@ -55,7 +55,7 @@ def exact_prune(values: DataFrame, log: DataFrame) -> DataFrame:
 
 
 def no_prune(values: DataFrame, log: DataFrame) -> DataFrame:
-    return all_pairs(log, values, values.select("part_id").distinct().crossJoin(F.broadcast(log.select("pred_id").distinct())).select("pred_id", "part_id"))
+    return all_pairs(log, values, values.select("part_id").distinct().crossJoin(small(log.select("pred_id").distinct())).select("pred_id", "part_id"))
 
 
 def _positions(v, bits: int, hashes: int):
@@ -73,8 +73,8 @@ def bloom_prune(filters: DataFrame, log: DataFrame, bits: int = 1024, hashes: in
     points = log.where("lo = hi").select("pred_id", F.col("lo").alias("p"))
     asked = points.select("pred_id", "p", F.explode(F.array_distinct(_positions(F.col("p"), bits, hashes))).alias("at")).select("pred_id", "p", F.expr("at div 32").cast("int").alias("word_idx"), F.expr("shiftleft(1L, cast(at % 32 as int))").alias("bit"))
     need = asked.groupBy("pred_id", "p").agg(F.count(F.lit(1)).alias("need"))
-    got = filters.join(F.broadcast(asked), "word_idx").where(F.col("word").bitwiseAND(F.col("bit")) != 0).groupBy("pred_id", "p", "part_id").agg(F.count(F.lit(1)).alias("got"))
-    hit = got.join(F.broadcast(need), ["pred_id", "p"]).where("got = need").select("pred_id", "part_id").distinct()
+    got = filters.join(small(asked), "word_idx").where(F.col("word").bitwiseAND(F.col("bit")) != 0).groupBy("pred_id", "p", "part_id").agg(F.count(F.lit(1)).alias("got"))
+    hit = got.join(small(need), ["pred_id", "p"]).where("got = need").select("pred_id", "part_id").distinct()
     wide = log.where("lo < hi").select("pred_id").distinct().crossJoin(filters.select("part_id").distinct())
     return all_pairs(log, filters, hit.union(wide).distinct())
 

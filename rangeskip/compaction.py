@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import schemas
-from .plans.lookup import within
+from .plans.lookup import small, within
 
 
 def _mass_at(ranges: DataFrame, steps: DataFrame, bound: str, out: str) -> DataFrame:
@@ -39,7 +39,7 @@ def stats(directory: DataFrame, massed: DataFrame, steps: DataFrame, universe: s
     present_pop the mass of those values, summed over partitions.
     """
     found = within(massed, directory)
-    held = found.join(F.broadcast(part_ids(massed)), "part_id").groupBy("range_id").agg(F.array_sort(F.collect_set("part")).alias("active"), F.sum("c").alias("present_pop"), F.min(F.col("f") - F.col("c")).alias("o_lo"), F.max("f").alias("o_hi"))
+    held = found.join(small(part_ids(massed)), "part_id").groupBy("range_id").agg(F.array_sort(F.collect_set("part")).alias("active"), F.sum("c").alias("present_pop"), F.min(F.col("f") - F.col("c")).alias("o_lo"), F.max("f").alias("o_hi"))
     if universe == "lattice":
         ranges = _mass_at(_mass_at(directory, steps, "lo - 1", "f_lo"), steps, "hi", "f_hi")
         joined = ranges.join(held, "range_id", "left")

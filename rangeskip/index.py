@@ -36,13 +36,7 @@ class Index:
     def survivors(self, pred: tuple, bound=None) -> DataFrame:
         """part_id of the partitions that a predicate keeps."""
         own = workload.intervals(pred, bound) if bound else workload.intervals(pred)
-        ranges = self.ranges()
-        words = [0] * signatures.n_words(self.m)
-        # After a refresh ranges are not ascending by id, so bits are set by position.
-        for i, (lo, hi) in enumerate(ranges):
-            if any(a <= hi and b >= lo for a, b in own):
-                words[i // signatures.WORD] |= 1 << (i % signatures.WORD)
-        return signatures.survivors_of_one(self.signatures, words, workload.may_be_null(pred))
+        return signatures.survivors_of_one(self.signatures, signatures.encode_one(own, self.ranges()), workload.may_be_null(pred))
 
     def refreshed(self, new_values: DataFrame) -> Index:
         grown, sigs = signatures.refresh(self.signatures, self.directory, new_values)
@@ -60,13 +54,19 @@ def build(
 ) -> Index:
     """The two-phase build: sub-ranges of each partition, then one disjoint list, merged to ``m`` ranges, then signatures.
 
-    Base data is read once for the value sets; everything after works on distinct (partition, value) pairs or less.
+    Base data is read once: the distinct (partition, value) pairs, nulls among them, are stored, and everything after works on them or less.
     """
-    values = gaps.value_sets(df, part, value)
-    return from_values(values, log, k, m, mode, universe, keep_empty, quota, gaps.null_flags(df, part, value))
+    held = scan.stored(df.select(part.alias("part_id"), value.alias("v")).distinct())
+    nulls = held.groupBy("part_id").agg(F.bool_or(F.col("v").isNull()).alias("has_null"))
+    return _from_stored(held.where("v is not null"), log, k, m, mode, universe, keep_empty, quota, nulls)
 
 
 def from_values(values: DataFrame, log: DataFrame | None = None, k: int = 8, m: int | None = 64, mode: str = "elementary", universe: str = "lattice", keep_empty: bool = False, quota: str | None = None, nulls: DataFrame | None = None) -> Index:
+    """The same from (part_id, v) pairs, which are computed and stored once."""
+    return _from_stored(scan.stored(values), log, k, m, mode, universe, keep_empty, quota, nulls)
+
+
+def _from_stored(values: DataFrame, log: DataFrame | None = None, k: int = 8, m: int | None = 64, mode: str = "elementary", universe: str = "lattice", keep_empty: bool = False, quota: str | None = None, nulls: DataFrame | None = None) -> Index:
     spark = values.sparkSession
     low, high = gaps.universe_bounds(values)
     if high < low:
@@ -93,6 +93,7 @@ def build_groups(values: DataFrame, group: Column, log: DataFrame | None, k: int
 
     A group's share follows its hole mass (``cost``) or its number of holes (``holes``), by largest remainders, one range at least.
     """
+    values = scan.stored(values)
     low, high = gaps.universe_bounds(values)
     steps = workload.uniform(values.sparkSession, low, high) if log is None else workload.popularity(log, low, high)
     massed = gaps.with_mass(values, steps)
@@ -100,7 +101,7 @@ def build_groups(values: DataFrame, group: Column, log: DataFrame | None, k: int
     measure = F.sum("cost") if weights == "cost" else F.count(F.lit(1))
     found = {r["group_id"]: int(r["w"] or 0) for r in values.select(group.alias("group_id")).distinct().join(holes.groupBy("group_id").agg(measure.alias("w")), "group_id", "left").collect()}
     shares = shared(found, m_total)
-    return {g: from_values(values.where(group == g), log, k, shares[g]) for g in sorted(found)}
+    return {g: _from_stored(values.where(group == g), log, k, shares[g]) for g in sorted(found)}
 
 
 def shared(weights: dict[str, int], total: int) -> dict[str, int]:

@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import compaction
-from .plans.lookup import within
+from .plans.lookup import small, within
 from .signatures import WORD, n_words
 
 
@@ -48,7 +48,7 @@ def hull_cost(directory: DataFrame, massed: DataFrame, steps: DataFrame) -> Data
     found = within(massed, directory)
     per = found.groupBy("range_id", "part_id", F.col("lo"), F.col("hi")).agg(F.sum("c").alias("held"))
     hull = massed.groupBy("part_id").agg(F.min("v").alias("a"), F.max("v").alias("b"))
-    clipped = per.join(F.broadcast(hull), "part_id").withColumn("x", F.greatest("lo", "a")).withColumn("y", F.least("hi", "b"))
+    clipped = per.join(small(hull), "part_id").withColumn("x", F.greatest("lo", "a")).withColumn("y", F.least("hi", "b"))
     keyed = clipped.withColumn("id", F.struct("range_id", "part_id"))
 
     def mass(bound: str, out: str) -> DataFrame:
@@ -65,7 +65,7 @@ def gaps_preserved(values: DataFrame, directory: DataFrame) -> DataFrame:
     Excluded are those in ranges whose bit is off and those in no range; by widths, nothing is enumerated.
     """
     hull = values.groupBy("part_id").agg(F.min("v").alias("a"), F.max("v").alias("b"), F.count(F.lit(1)).alias("n"))
-    active = within(values, directory).select("part_id", "lo", "hi").distinct().join(F.broadcast(hull), "part_id")
+    active = within(values, directory).select("part_id", "lo", "hi").distinct().join(small(hull), "part_id")
     covered = active.groupBy("part_id").agg(F.sum(F.least("hi", "b") - F.greatest("lo", "a") + 1).alias("covered"))
     wide = F.col("b") - F.col("a") + 1
     out = hull.join(covered, "part_id").select("part_id", (wide - F.col("n")).alias("holes"), (wide - F.col("covered")).alias("preserved"), wide.alias("hull"))

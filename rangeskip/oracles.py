@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from .cases import CASES
-from .workload import HIGH, LOG_IDS, LOW
+from .workload import HIGH, LOW
 
 WORD = 32
 
@@ -25,9 +25,9 @@ LOGS = {
 def log(kind: str, name: str = "log") -> str:
     if kind == "in":
         x = "(event_id * 7919) % d"
-        return f"{name} AS (SELECT DISTINCT event_id AS pred_id, unnest([{x}, ({x} + d // 7) % d, ({x} + d // 3) % d]) AS lo FROM events, dom WHERE event_id < {LOG_IDS}), {name}2 AS (SELECT pred_id, lo, lo AS hi FROM {name})"
+        return f"{name} AS (SELECT DISTINCT event_id AS pred_id, unnest([{x}, ({x} + d // 7) % d, ({x} + d // 3) % d]) AS lo FROM events, dom), {name}2 AS (SELECT pred_id, lo, lo AS hi FROM {name})"
     lo, hi = LOGS[kind]
-    return f"{name} AS (SELECT event_id AS pred_id, {lo} AS lo, {hi.format(lo=f'({lo})')} AS hi FROM events, dom WHERE event_id < {LOG_IDS})"
+    return f"{name} AS (SELECT event_id AS pred_id, {lo} AS lo, {hi.format(lo=f'({lo})')} AS hi FROM events, dom)"
 
 
 def mass(kind: str | None, universe: str = "lattice") -> str:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable
 from functools import partial
 
@@ -66,7 +67,7 @@ def popularity_values(spark, sf_dir):
     return start(spark, sf_dir, "orderkey", "hot").massed.select("v", "c").distinct()
 
 
-@add("popularity_recent", _with(o.values("orderkey"), o.log("hot")) + ", late AS (SELECT event_id FROM (SELECT event_id, ts FROM events WHERE event_id < 200) ORDER BY ts DESC, event_id DESC LIMIT 50) SELECT pred_id, lo, hi FROM log WHERE pred_id IN (SELECT event_id FROM late)")
+@add("popularity_recent", _with(o.values("orderkey"), o.log("hot")) + ", late AS (SELECT event_id FROM (SELECT event_id, ts FROM events) ORDER BY ts DESC, event_id DESC LIMIT 50) SELECT pred_id, lo, hi FROM log WHERE pred_id IN (SELECT event_id FROM late)")
 def popularity_recent(spark, sf_dir):
     return workload.recent(start(spark, sf_dir, "orderkey", "hot").log, last_n=50).select("pred_id", "lo", "hi")
 
@@ -112,10 +113,10 @@ for _name, _case, _kind, _k, _how in (
     add(f"subranges_{_name}", _with(o.base(_case, _kind), o.sub(_k, _how == "exact")) + _SUB)(partial(sub_query, _case, _kind, _k, _how))
 
 
-@add("subrange_cost_norm", _with(o.base("orderkey", "hot"), o.sub(4)) + " SELECT part_id, count(*) AS n_sub, CAST(sum(cost) AS BIGINT) AS cost, round(sum(cost) / CAST(200 * (SELECT high - low + 1 FROM dom) AS DOUBLE), 6) AS normalised FROM sub GROUP BY 1")
+@add("subrange_cost_norm", _with(o.base("orderkey", "hot"), o.sub(4)) + " SELECT part_id, count(*) AS n_sub, CAST(sum(cost) AS BIGINT) AS cost, round(sum(cost) / CAST((SELECT count(DISTINCT pred_id) FROM log) * (SELECT high - low + 1 FROM dom) AS DOUBLE), 6) AS normalised FROM sub GROUP BY 1")
 def subrange_cost_norm(spark, sf_dir):
     b = start(spark, sf_dir, "orderkey", "hot")
-    return measures.subrange_cost(b.sub(4), workload.LOG_IDS, b.universe)
+    return measures.subrange_cost(b.sub(4), b.predicates(), b.universe)
 
 
 _BUDGET = 240
@@ -186,12 +187,12 @@ def equal_depth_directory(spark, sf_dir):
 
 
 def _cost_sql(mode: str) -> str:
-    return _with(o.base("eventvalue", "hot"), o.sub(4), o.RAW, o.directory(mode), o.cost_rows("hot")) + " SELECT (SELECT count(*) FROM dir) AS n_ranges, CAST(sum(cost) AS BIGINT) AS cost, round(sum(cost) / CAST(200 * (SELECT (high - low + 1) * (SELECT count(DISTINCT part_id) FROM vals) FROM dom) AS DOUBLE), 6) AS normalised FROM charged"
+    return _with(o.base("eventvalue", "hot"), o.sub(4), o.RAW, o.directory(mode), o.cost_rows("hot")) + " SELECT (SELECT count(*) FROM dir) AS n_ranges, CAST(sum(cost) AS BIGINT) AS cost, round(sum(cost) / CAST((SELECT count(DISTINCT pred_id) FROM log) * (SELECT (high - low + 1) * (SELECT count(DISTINCT part_id) FROM vals) FROM dom) AS DOUBLE), 6) AS normalised FROM charged"
 
 
 def cost_query(mode: str, spark, sf_dir):
     b = start(spark, sf_dir, "eventvalue", "hot")
-    return measures.directory_cost(compaction.stats(b.disjoint(4, mode), b.massed, b.steps), b.partitions(), workload.LOG_IDS, b.universe)
+    return measures.directory_cost(compaction.stats(b.disjoint(4, mode), b.massed, b.steps), b.partitions(), b.predicates(), b.universe)
 
 
 for _mode in ("remainder", "elementary"):
@@ -223,9 +224,9 @@ def directory_cost_hull(spark, sf_dir):
 _ST = _with(o.base("eventvalue", "hot"), o.sub(4), o.RAW, o.directory("elementary"), o.stats("hot"))
 
 
-def _stats(spark, sf_dir, case: str = "eventvalue", ids: int | None = workload.LOG_IDS):
+def _stats(spark, sf_dir, case: str = "eventvalue"):
     """Statistics of the unmerged directory, written once: every merge and measure starts from them."""
-    b = start(spark, sf_dir, case, "hot", ids)
+    b = start(spark, sf_dir, case, "hot")
     return b, scan.stored(compaction.stats(b.disjoint(4), b.massed, b.steps).where(F.size("active") > 0))
 
 
@@ -263,7 +264,7 @@ def compact_at_budget(spark, sf_dir):
 
 @add("compact_optimal")
 def compact_optimal(spark, sf_dir):
-    return compaction.ranges_of(compaction.optimal(_stats(spark, sf_dir, ids=None)[1], 16)).select("lo", "hi", F.size("active").alias("n_active"))
+    return compaction.ranges_of(compaction.optimal(_stats(spark, sf_dir)[1], 16)).select("lo", "hi", F.size("active").alias("n_active"))
 
 
 @add("compact_matrix", ORACLE["compact_m16"])
@@ -350,10 +351,16 @@ def prune_multi_or(spark, sf_dir):
 _stored: dict[str, tuple[DataFrame, index.Index]] = {}  # by folder; a folder belongs to one application and is written once
 
 
+def _version(spark, sf_dir: str, table: str) -> str:
+    """A digest of a table's files, their sizes and times, so that no copy outlives what it was made from."""
+    rows = spark.read.parquet(f"{sf_dir}/{table}.parquet").select("_metadata.file_path", "_metadata.file_size", "_metadata.file_modification_time").distinct()
+    return hashlib.blake2b(repr(sorted(map(tuple, rows.collect()))).encode(), digest_size=8).hexdigest()
+
+
 def stored(spark, sf_dir, case: str, kind: str | None = "hot", k: int = 8, m: int = 64) -> tuple[DataFrame, index.Index]:
     """A partitioned copy of a case's table and an index over it, in the work folder."""
     c = CASES[case]
-    root = f"{scan.work_dir(spark)}/{sf_dir.rstrip('/').split('/')[-1]}-{case}-{kind}-{k}-{m}"
+    root = f"{scan.work_dir(spark)}/{_version(spark, sf_dir, c.table)}-{case}-{kind}-{k}-{m}"
     if root in _stored:
         return _stored[root]
     rows = layout.with_partition(c.rows(spark, sf_dir), F.col(c.part), c.unit)
@@ -427,7 +434,7 @@ _ZERO = "SELECT CAST(0 AS BIGINT) AS false_negatives"
 
 
 def bloom_prune(spark, sf_dir):
-    b = start(spark, sf_dir, "eventvalue", "point", ids=None)
+    b = start(spark, sf_dir, "eventvalue", "point")
     return b, baselines.bloom_prune(baselines.bloom(b.values, 4096), b.log, 4096)
 
 
@@ -442,13 +449,13 @@ def bloom_false_negatives(spark, sf_dir):
 
 @add("adaptive_filter")
 def adaptive_filter(spark, sf_dir):
-    b = start(spark, sf_dir, "eventvalue", "hot", ids=None)
+    b = start(spark, sf_dir, "eventvalue", "hot")
     return baselines.adaptive_filter(b.values, b.log)
 
 
 @add("adaptive_false_negatives", _ZERO)
 def adaptive_false_negatives(spark, sf_dir):
-    b = start(spark, sf_dir, "eventvalue", "hot", ids=None)
+    b = start(spark, sf_dir, "eventvalue", "hot")
     return measures.false_negatives(baselines.adaptive_prune(baselines.adaptive_filter(b.values, b.log), b.log), baselines.exact_hits(b.values, b.log))
 
 
@@ -513,7 +520,7 @@ def predicate_shift(spark, sf_dir):
 
 @add("false_negatives", _ZERO)
 def false_negatives(spark, sf_dir):
-    b, st = _stats(spark, sf_dir, ids=None)
+    b, st = _stats(spark, sf_dir)
     return measures.false_negatives(*_judge(b, compaction.directory_of(compaction.ranges_of(compaction.greedy(st, 64)))))
 
 
@@ -527,7 +534,7 @@ def prune_counts(spark, sf_dir):
 def false_hit_bound(spark, sf_dir):
     """On point predicates the bound is the measured share of false hits, which the oracle counts."""
     b = start(spark, sf_dir, "eventvalue", "point")
-    return measures.false_hit_bound(compaction.stats(b.disjoint(4), b.massed, b.steps), b.partitions(), workload.LOG_IDS)
+    return measures.false_hit_bound(compaction.stats(b.disjoint(4), b.massed, b.steps), b.partitions(), b.predicates())
 
 
 @add("memory_bits", _EQ + ", " + o.sub(4) + f""", bits AS (SELECT p.part_id, string_agg(CASE WHEN a.range_id IS NULL THEN '0' ELSE '1' END, '' ORDER BY d.range_id) AS s FROM (SELECT DISTINCT part_id FROM vals) p CROSS JOIN dir d LEFT JOIN active a ON a.part_id = p.part_id AND a.range_id = d.range_id GROUP BY 1),
@@ -589,7 +596,7 @@ BUDGETS = (16, 32, 64, 128, 256, 512, 1024)
 
 def bits_sweep(case: str, spark, sf_dir) -> DataFrame:
     """(m, n_ranges, cost, normalised, preserved) for every budget and unmerged (m = 0), from one trace of merges."""
-    b, st = _stats(spark, sf_dir, case, ids=None)
+    b, st = _stats(spark, sf_dir, case)
     held = st
     n, parts, asked = held.count(), b.partitions(), b.predicates()
     trace = scan.stored(compaction.trace_of(compaction.greedy(held, min(BUDGETS))))
@@ -613,7 +620,7 @@ def rows_sweep(case: str, key: str, spark, sf_dir):
     """(tenths, n_rows, unmerged, merged): normalised cost on growing row fractions over one fixed domain."""
     c = CASES[case]
     rows = c.rows(spark, sf_dir)
-    whole = start(spark, sf_dir, case, "hot", ids=None)
+    whole = start(spark, sf_dir, case, "hot")
     asked = whole.predicates()
     out = None
     for tenths in (1, 2, 4, 6, 8, 10):
@@ -639,7 +646,7 @@ def method_comparison(spark, sf_dir):
     """(log, method, rate, rate_of_kept): false-positive rates of all methods under three logs."""
     out = None
     for kind in ("hot", "uniform", "point"):
-        b = start(spark, sf_dir, "eventvalue", kind, ids=None)
+        b = start(spark, sf_dir, "eventvalue", kind)
         exact = scan.stored(baselines.exact_hits(b.values, b.log))
         unmerged = scan.stored(b.disjoint(4))
         st = compaction.stats(unmerged, b.massed, b.steps).where(F.size("active") > 0)
@@ -662,7 +669,7 @@ def method_comparison(spark, sf_dir):
 def group_budgets(spark, sf_dir):
     """(group_id, m, n_parts): one index per year of orders under 256 bits in all."""
     values = CASES["orderkey"].values(spark, sf_dir)
-    asked = start(spark, sf_dir, "orderkey", "hot", ids=None).log
+    asked = start(spark, sf_dir, "orderkey", "hot").log
     built = index.build_groups(values, F.substring("part_id", 1, 4), asked, 4, 256)
     out = None
     for g, i in built.items():
@@ -676,18 +683,16 @@ def group_budgets(spark, sf_dir):
 
 @add("semi_join_reduced", "SELECT l_orderkey, l_linenumber FROM lineitem WHERE l_orderkey IN (SELECT o_orderkey FROM orders WHERE o_totalprice > 480000)")
 def semi_join_reduced(spark, sf_dir):
-    c = CASES["lineorder"]
-    fact = layout.with_partition(c.rows(spark, sf_dir), F.col(c.part), c.unit)
-    built = index.build(fact, F.col("part_id"), c.value_column(), None, 8, 128)
+    fact, built = stored(spark, sf_dir, "lineorder", None, 8, 128)
     keys = spark.read.parquet(f"{sf_dir}/orders.parquet").where("o_totalprice > 480000").select(F.col("o_orderkey").alias("v"))
     return extensions.semi_join_reduce(fact, "l_orderkey", keys, built).select("l_orderkey", "l_linenumber")
 
 
-@add("unique_violations", "WITH batch AS (SELECT event_id * 7 % 3000 AS v FROM events WHERE event_id < 300 UNION ALL SELECT 1000000 + event_id % 10 FROM events WHERE event_id < 12), b AS (SELECT v, count(*) AS in_batch FROM batch GROUP BY 1), t AS (SELECT o_orderkey AS v, count(*) AS n FROM orders GROUP BY 1) SELECT v, coalesce(n, 0) AS in_table, in_batch FROM b LEFT JOIN t USING (v) WHERE coalesce(n, 0) > 0 OR in_batch > 1")
+@add("unique_violations", "WITH batch AS (SELECT event_id * 7 % 3000 AS v FROM events UNION ALL SELECT 1000000 + event_id % 10 FROM events), b AS (SELECT v, count(*) AS in_batch FROM batch GROUP BY 1), t AS (SELECT o_orderkey AS v, count(*) AS n FROM orders GROUP BY 1) SELECT v, coalesce(n, 0) AS in_table, in_batch FROM b LEFT JOIN t USING (v) WHERE coalesce(n, 0) > 0 OR in_batch > 1")
 def unique_violations(spark, sf_dir):
     table, built = stored(spark, sf_dir, "orderkey")
     events = spark.read.parquet(f"{sf_dir}/events.parquet")
-    batch = events.where("event_id < 300").select((F.col("event_id") * 7 % 3000).alias("v")).union(events.where("event_id < 12").select((F.lit(1000000) + F.col("event_id") % 10).alias("v")))
+    batch = events.select((F.col("event_id") * 7 % 3000).alias("v")).union(events.select((F.lit(1000000) + F.col("event_id") % 10).alias("v")))
     return extensions.unique_violations(table, "o_orderkey", batch, built)
 
 
@@ -708,11 +713,9 @@ def refreshed_signatures(spark, sf_dir):
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Count and sum over the orders of a key range, read from the partitions that the index keeps."""
-    c = CASES["orderkey"]
-    rows = layout.with_partition(c.rows(spark, sf_dir), F.col(c.part), c.unit)
-    built = index.build(rows, F.col("part_id"), c.value_column(), start(spark, sf_dir, "orderkey", "hot", ids=None).log, 8, 64)
-    return scan.pruned(rows, ("between", 300, 420), "o_orderkey", built).groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total"))
+    """Count and sum over the orders of a key range, read from the partitions that the saved index keeps; the others' folders are not listed."""
+    table, built = stored(spark, sf_dir, "orderkey")
+    return scan.pruned(table, ("between", 300, 420), "o_orderkey", built).groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total"))
 
 
 add("flagship", "SELECT o_orderstatus, count(*) AS n, round(sum(o_totalprice), 2) AS total FROM orders WHERE o_orderkey BETWEEN 300 AND 420 GROUP BY 1")(flagship)

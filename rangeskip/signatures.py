@@ -7,7 +7,7 @@ from bisect import bisect_left
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .plans.lookup import overlapping, within
+from .plans.lookup import overlapping, small, within
 
 WORD = 32
 
@@ -48,7 +48,7 @@ def from_pairs(active: DataFrame, m: int, nulls: DataFrame | None = None) -> Dat
 
 def remap(active: DataFrame, mapping: DataFrame, m: int) -> DataFrame:
     """Signatures under a merged directory from the unmerged pairs and (range_id, new_id), without base data."""
-    merged = active.join(F.broadcast(mapping.select("range_id", "new_id")), "range_id").select("part_id", F.col("new_id").alias("range_id")).distinct()
+    merged = active.join(small(mapping.select("range_id", "new_id")), "range_id").select("part_id", F.col("new_id").alias("range_id")).distinct()
     return from_pairs(merged, m)
 
 
@@ -68,14 +68,18 @@ def predicates(log: DataFrame, directory: DataFrame, m: int) -> DataFrame:
 
 
 def encode_one(intervals: list[tuple[int, int]], ranges: list[tuple[int, int]]) -> list[int]:
-    """Words of one predicate on the driver: a binary search over the ascending ranges for each interval."""
-    words = [0] * n_words(len(ranges))
-    ends = [hi for _, hi in ranges]
+    """Words of one predicate on the driver: a binary search over the disjoint ranges for each interval.
+
+    Bits go by a range's place in ``ranges``, which need not ascend: a refresh puts new ranges behind the old ones.
+    """
+    words, order = [0] * n_words(len(ranges)), sorted(range(len(ranges)), key=lambda i: ranges[i])
+    ends = [ranges[i][1] for i in order]
     for lo, hi in intervals:
-        i = bisect_left(ends, lo)
-        while i < len(ranges) and ranges[i][0] <= hi:
+        at = bisect_left(ends, lo)
+        while at < len(order) and ranges[order[at]][0] <= hi:
+            i = order[at]
             words[i // WORD] |= 1 << (i % WORD)
-            i += 1
+            at += 1
     return words
 
 
@@ -85,7 +89,7 @@ def meets(a: Column, b: Column) -> Column:
 
 def prune(sigs: DataFrame, asked: DataFrame) -> DataFrame:
     """(pred_id, part_id, keep) for every predicate and partition; the answer is the whole truth table, for measures."""
-    both = sigs.select("part_id", "words").crossJoin(F.broadcast(asked.select("pred_id", F.col("words").alias("asked"))))
+    both = sigs.select("part_id", "words").crossJoin(small(asked.select("pred_id", F.col("words").alias("asked"))))
     return both.select("pred_id", "part_id", meets(F.col("words"), F.col("asked")).alias("keep"))
 
 
@@ -117,11 +121,16 @@ def refresh(sigs: DataFrame, directory: DataFrame, new_values: DataFrame) -> tup
     bits keep their places; then bits are OR-ed in.  Both results must be published before the new rows.  Deletes leave bits set, which is safe.
     """
     held = directory.select("range_id", "lo", "hi")
-    outside = new_values.select("v").distinct().join(within(new_values.select("v").distinct(), held).select("v"), "v", "left_anti")
-    below = held.select(F.col("hi").alias("v"), F.lit(1).alias("is_range")).union(outside.select("v", F.lit(0)))
-    w = Window.partitionBy(F.lit(0)).orderBy("v", "is_range").rowsBetween(Window.unboundedPreceding, 0)
-    slot = below.withColumn("slot", F.sum("is_range").over(w)).where("is_range = 0")
-    fresh = slot.groupBy("slot").agg(F.min("v").alias("lo"), F.max("v").alias("hi"))
+    new = new_values.select("v").where("v is not null").distinct()
+    low, high = new.agg(F.min("v"), F.max("v")).collect()[0]
+    if low is None:
+        return held, sigs
+    # The spaces between the ranges, which is as long a list as the directory; a value looks up the one that it lies in.
+    w = Window.partitionBy(F.lit(0)).orderBy("lo")
+    between = held.select((F.lag("hi").over(w) + 1).alias("a"), (F.col("lo") - 1).alias("b")).select(F.coalesce("a", F.least(F.lit(low), "b")).alias("lo"), F.col("b").alias("hi"))
+    behind = held.agg((F.max("hi") + 1).alias("lo")).select(F.coalesce("lo", F.lit(low)).alias("lo"), F.lit(high).alias("hi"))
+    spaces = between.union(behind).where("lo <= hi")
+    fresh = within(new, spaces).groupBy(F.col("lo").alias("space")).agg(F.min("v").alias("lo"), F.max("v").alias("hi"))
     last = held.agg(F.coalesce(F.max("range_id"), F.lit(0)).alias("last"))
     numbered = fresh.crossJoin(F.broadcast(last)).select((F.col("last") + F.row_number().over(Window.partitionBy(F.lit(0)).orderBy("lo"))).cast("int").alias("range_id"), "lo", "hi")
     grown = held.union(numbered)

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .ordinals import bounds
-from .plans.ordered import running_sum
+from .plans.ordered import cuts, next_key, running_sum
 
 LOW, HIGH = -(2**62), 2**62
 Interval = tuple[int, int]
@@ -158,15 +158,11 @@ def sql(pred: tuple, column: str) -> str:
 
 # Predicate logs over ``events``: integer arithmetic on ids, so any engine makes the same ones.
 LOGS = ("hot", "uniform", "point", "shift", "open", "in")
-LOG_IDS = 200
 
 
-def log(events: DataFrame, domain: int, kind: str, ids: int | None = LOG_IDS) -> DataFrame:
-    """(pred_id, lo, hi, ts): one row per interval of each predicate, on ordinals 0 to ``domain`` - 1.
-
-    The predicates are the events with an id below ``ids``, as the SQL statements have it, or all with None.
-    """
-    base = (events if ids is None else events.where(F.col("event_id") < ids)).select(F.col("event_id").alias("pred_id"), "user_id", "ts")
+def log(events: DataFrame, domain: int, kind: str) -> DataFrame:
+    """(pred_id, lo, hi, ts): one row per interval of each predicate, on ordinals 0 to ``domain`` - 1; every event is a predicate."""
+    base = events.select(F.col("event_id").alias("pred_id"), "user_id", "ts")
     tenth, half = domain // 10, domain // 2
     hot = F.lit(domain * 3 // 10) + (F.col("pred_id") * 37) % max(1, tenth)
     spread = (F.col("pred_id") * 7919) % domain
@@ -218,11 +214,11 @@ def popularity(log_rows: DataFrame, low: int, high: int) -> DataFrame:
     edges = clipped.select(F.explode(F.array(F.struct(F.col("lo").alias("at"), F.lit(1).alias("d")), F.struct((F.col("hi") + 1).alias("at"), F.lit(-1).alias("d")))).alias("e")).select("e.*")
     ends = log_rows.sparkSession.createDataFrame([(low, 0), (high + 1, 0)], "at long, d int")
     points = edges.union(ends).groupBy("at").agg(F.sum("d").cast("bigint").alias("d"))
-    level = running_sum(points, "at", "d", "cnt", borders=[])
-    w = Window.partitionBy(F.lit(0)).orderBy("at")
-    steps = level.select(F.col("at").alias("lo"), (F.lead("at").over(w) - 1).alias("hi"), "cnt").where(f"lo <= {high}")
-    cum = F.sum(F.col("cnt") * (F.col("hi") - F.col("lo") + 1)).over(Window.partitionBy(F.lit(0)).orderBy("lo").rowsBetween(Window.unboundedPreceding, -1))
-    return steps.withColumn("cum_before", F.coalesce(cum, F.lit(0)).cast("bigint"))
+    borders = cuts(points, "at")
+    level = next_key(running_sum(points, "at", "d", "cnt", borders), "at", "next", borders)
+    steps = level.select(F.col("at").alias("lo"), (F.col("next") - 1).alias("hi"), "cnt").where(f"lo <= {high}")
+    massed = steps.withColumn("mass", F.col("cnt") * (F.col("hi") - F.col("lo") + 1))
+    return running_sum(massed, "lo", "mass", "through", borders).select("lo", "hi", "cnt", (F.col("through") - F.col("mass")).cast("bigint").alias("cum_before"))
 
 
 def uniform(spark: SparkSession, low: int, high: int) -> DataFrame:

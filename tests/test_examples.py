@@ -281,9 +281,81 @@ def test_queries_without_a_log_in_their_sql_read_the_whole_log(spark, sf_dir):
 
     events = [r["event_id"] for r in spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id").collect()]
     assert max(events) >= 200
-    b = start(spark, sf_dir, "eventvalue", "point", ids=None)
+    b = start(spark, sf_dir, "eventvalue", "point")
     d = b.high + 1
     points = [i * 7919 % d for i in events]
     assert b.predicates() == len(set(events))
     assert sum(r["cnt"] * (r["hi"] - r["lo"] + 1) for r in b.steps.collect()) == sum(b.low <= p <= b.high for p in points)
     assert {r["pred_id"] for r in queries.QUERIES["bloom_prune"](spark, sf_dir).select("pred_id").collect()} - set(range(200))
+
+
+def test_predicate_bits_go_by_place():
+    assert signatures.encode_one([(1, 5)], [(10, 20), (1, 5)]) == [2]
+    assert signatures.encode_one([(4, 12), (30, 40)], [(10, 20), (1, 5), (25, 31), (6, 8)]) == [0b1111]
+    assert signatures.encode_one([(21, 24)], [(10, 20), (1, 5), (25, 31)]) == [0]
+
+
+def test_refreshed_index_prunes_rightly_everywhere(spark, tmp_path):
+    from rangeskip.functions import sql_surface
+    from rangeskip.sources import skipping
+
+    rows = [("A", v) for v in (100, 110, 120)] + [("B", v) for v in (300, 310)]
+    late = [("C", 5), ("C", 7), ("B", 200), ("D", 900), ("A", 105)]
+    make = lambda x: spark.createDataFrame(x, "part_id string, v long")
+    grown = index.from_values(make(rows), None, 4, None).refreshed(make(late))
+    assert grown.refreshed(make([])).m == grown.m
+    folder = f"file://{tmp_path}"
+    grown.save(f"{folder}/index")
+    layout.write(make(rows + late), f"{folder}/table")
+    sql_surface.register(spark, grown)
+    skipping.register(spark)
+    source = spark.read.format("rangeskip").options(path=f"{folder}/table", index=f"{folder}/index", column="v").load()
+    for lo, hi in [(5, 7), (100, 100), (105, 105), (200, 200), (150, 250), (900, 950), (0, 1000), (310, 310), (6, 6), (400, 500)]:
+        want = {p for p, v in rows + late if lo <= v <= hi}
+        kept = {r["part_id"] for r in grown.survivors(("between", lo, hi)).collect()}
+        called = {r["part_id"] for r in spark.sql(f"SELECT * FROM prune_partitions({lo}, {hi})").collect()}
+        read = sorted((r["part_id"], r["v"]) for r in source.where(f"v BETWEEN {lo} AND {hi}").collect())
+        assert want <= kept == called and read == sorted((p, v) for p, v in rows + late if lo <= v <= hi)
+
+
+def test_base_data_is_read_once(spark):
+    seen = spark.sparkContext.accumulator(0)
+
+    def count(batches):
+        for b in batches:
+            seen.add(b.num_rows)
+            yield b
+
+    rows = spark.range(500).select((F.col("id") % 9).cast("string").alias("p"), (F.col("id") * 7 % 333).alias("x"))
+    index.build(rows.mapInArrow(count, rows.schema), F.col("p"), F.col("x"), None, 4, 16)
+    assert seen.value == 500
+
+
+def test_long_overlapping_ranges_make_few_bins(spark):
+    from rangeskip.plans import lookup
+
+    ranges = spark.range(20_000).select(F.col("id").alias("lo"), (F.col("id") + 1_000_000).alias("hi"))
+    binned, _, _ = lookup._binned(ranges)
+    assert binned.count() <= 60_000
+    few = spark.range(50).select(F.col("id").alias("lo"), (F.col("id") + 100).alias("hi"))
+    values = spark.range(0, 200, 7).select(F.col("id").alias("v"))
+    got = lookup.within(values, few).count()
+    assert got == sum(lo <= v <= lo + 100 for v in range(0, 200, 7) for lo in range(50))
+
+
+def test_popularity_over_many_buckets(spark, monkeypatch):
+    from rangeskip.plans import ordered
+
+    log = spark.range(300).select(F.col("id").alias("pred_id"), (F.col("id") * 37 % 500).alias("lo"), (F.col("id") * 37 % 500 + F.col("id") % 11).alias("hi"), F.lit(None).cast("timestamp").alias("ts"))
+    whole = sorted(map(tuple, workload.popularity(log, 0, 520).collect()))
+    monkeypatch.setattr(ordered.cuts, "__defaults__", (50,))
+    assert sorted(map(tuple, workload.popularity(log, 0, 520).collect())) == whole and len(ordered.cuts(log.select("lo").distinct(), "lo")) > 2
+
+
+def test_flagship_lists_only_kept_folders(spark, sf_dir):
+    from rangeskip import queries
+
+    table, built = queries.stored(spark, sf_dir, "orderkey")
+    kept = scan.pruned(table, ("between", 300, 302), "o_orderkey", built)
+    plan = kept._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [part_id" in plan and built.survivors(("between", 300, 302)).count() < table.select("part_id").distinct().count()
