@@ -26,6 +26,6 @@ def with_width_partition(df: DataFrame, value: Column, low: float, high: float,
 
 
 def write(df: DataFrame, path: str, sort: str | None = None) -> None:
-    """One folder per partition.  Rows are dealt by part_id and a salt, so a hot partition is written by several tasks."""
-    dealt = df.repartition(F.col("part_id"), F.pmod(F.xxhash64(*df.columns), F.lit(4)))
+    """One folder per partition.  Rows are dealt by part_id with a rebalance, which splits a hot partition over several tasks and puts small ones together."""
+    dealt = df.hint("rebalance", F.col("part_id"))
     (dealt.sortWithinPartitions("part_id", *([sort] if sort else []))).write.mode("overwrite").partitionBy("part_id").parquet(path)

@@ -614,6 +614,8 @@ def bits_sweep(case: str, spark, sf_dir) -> DataFrame:
 
 add("bits_sweep_eventvalue")(partial(bits_sweep, "eventvalue"))
 add("bits_sweep_orderkey")(partial(bits_sweep, "orderkey"))
+add("bits_sweep_partkey")(partial(bits_sweep, "partkey"))
+add("bits_sweep_lineorder")(partial(bits_sweep, "lineorder"))
 
 
 def rows_sweep(case: str, key: str, spark, sf_dir):
@@ -678,6 +680,81 @@ def group_budgets(spark, sf_dir):
     return out
 
 
+# What a pruned scan reads
+
+_READS = (("range", ("between", 300, 420), "BETWEEN 300 AND 420"), ("point", ("=", 777), "= 777"), ("in", ("in", (5, 500, 1200)), "IN (5, 500, 1200)"), ("open", (">=", 1400), ">= 1400"), ("nothing", ("<", 0), "< 0"))
+
+
+def _reads_sql() -> str:
+    met = {"range": "hi >= 300 AND lo <= 420", "point": "777 BETWEEN lo AND hi", "in": "(5 BETWEEN lo AND hi OR 500 BETWEEN lo AND hi OR 1200 BETWEEN lo AND hi)", "open": "hi >= 1400", "nothing": "lo < 0"}
+    each = [f"SELECT '{n}' AS pred, count(DISTINCT part_id) AS partitions_read, count(*) AS rows_read, count(*) FILTER (o_orderkey {w}) AS rows_found FROM rows WHERE part_id IN (SELECT part_id FROM active WHERE {met[n]})" for n, _, w in _READS]
+    return _with(o.values("orderkey"), o.equal_width(_W), o.ACTIVE, "rows AS (SELECT strftime(o_orderdate, '%Y-%m') AS part_id, o_orderkey FROM orders)") + " " + " UNION ALL ".join(each)
+
+
+@add("files_and_rows_read", _reads_sql())
+def files_and_rows_read(spark, sf_dir):
+    """(pred, partitions_read, rows_read, rows_found): what scans of the partitioned copy read under 64 ranges of equal width."""
+    table, _ = stored(spark, sf_dir, "orderkey")
+    values = scan.stored(CASES["orderkey"].values(spark, sf_dir))
+    made = scan.stored(directory.equal_width(values, _W))
+    built = index.Index(made, scan.stored(signatures.partitions(values, made, _W)), _W)
+    out = None
+    for name, pred, _ in _READS:
+        read = scan.keep_only(table, built.survivors(pred))
+        row = read.agg(F.countDistinct("part_id").alias("partitions_read"), F.count(F.lit(1)).alias("rows_read"), F.count_if(F.expr(workload.sql(pred, "o_orderkey"))).alias("rows_found"))
+        row = row.select(F.lit(name).alias("pred"), "partitions_read", "rows_read", "rows_found")
+        out = row if out is None else out.union(row)
+    return out
+
+
+# Worked examples: small inputs whose results are known by hand
+
+_FIVE = [(1, 4), (6, 8), (10, 12), (13, 14), (15, 16)]
+_PARTS = {"P1": (2, 7, 14), "P2": (11, 13), "P3": (15, 16)}
+
+
+def _values_of(spark, parts):
+    return spark.createDataFrame([(p, v) for p, vs in parts.items() for v in vs], "part_id string, v long")
+
+
+@add("example_encoding", "SELECT * FROM (VALUES ('P1', '01011', TRUE, FALSE), ('P2', '01100', TRUE, TRUE), ('P3', '10000', FALSE, FALSE)) t(part_id, bits, up_to_12, exactly_11)")
+def example_encoding(spark, sf_dir):
+    """Signatures of three partitions over five ranges, and which of them two predicates keep."""
+    made = directory.literal(spark, _FIVE)
+    sig = signatures.partitions(_values_of(spark, _PARTS), made, 5)
+    keep = {n: signatures.meets(F.col("words"), F.array(*(F.lit(w).cast("bigint") for w in signatures.encode_one(workload.intervals(p), _FIVE)))).alias(n) for n, p in (("up_to_12", ("<=", 12)), ("exactly_11", ("=", 11)))}
+    return sig.select("part_id", signatures.text(F.col("words"), 5).alias("bits"), *keep.values())
+
+
+@add("example_popularity", "SELECT * FROM (VALUES (1::BIGINT, 3::BIGINT, 1::BIGINT, 0::BIGINT), (4, 5, 2, 3), (6, 10, 1, 7)) t(lo, hi, cnt, cum_before)")
+def example_popularity(spark, sf_dir):
+    log = spark.createDataFrame([(1, 1, 5), (2, 4, 10)], "pred_id long, lo long, hi long")
+    return workload.popularity(log, 1, 10).where("cnt > 0")
+
+
+@add("example_cuts", "SELECT * FROM (VALUES (1, 1::BIGINT, 3::BIGINT, 1::BIGINT), (2, 6, 9, 1), (3, 13, 13, 0)) t(sub_id, lo, hi, cost)")
+def example_cuts(spark, sf_dir):
+    values = _values_of(spark, {"P": (1, 3, 6, 8, 9, 13)})
+    return subranges.largest_gap(gaps.with_mass(values, workload.uniform(spark, 1, 13)), 3).select("sub_id", "lo", "hi", "cost")
+
+
+@add("example_split", "SELECT * FROM (VALUES ('remainder', 2::BIGINT, 4::BIGINT), ('remainder', 5, 6), ('remainder', 7, 9), ('remainder', 10, 11), ('remainder', 12, 13), ('remainder', 14, 15), ('elementary', 2, 2), ('elementary', 3, 4), ('elementary', 5, 6), ('elementary', 7, 9), ('elementary', 10, 11), ('elementary', 12, 13), ('elementary', 14, 15)) t(mode, lo, hi)")
+def example_split(spark, sf_dir):
+    """A range put into a list of three: what is covered already is not repeated; the other form cuts at every bound."""
+    raw = spark.createDataFrame([(2, 4, 1), (7, 9, 1), (12, 13, 1), (3, 15, 1)], "lo long, hi long, support long")
+    both = [directory.disjoint(raw, m).select(F.lit(m).alias("mode"), "lo", "hi") for m in ("remainder", "elementary")]
+    return both[0].union(both[1])
+
+
+@add("example_merge", "SELECT 8::BIGINT AS lo, 9::BIGINT AS hi, 11::BIGINT AS next_lo, 12::BIGINT AS next_hi, 6::BIGINT AS penalty")
+def example_merge(spark, sf_dir):
+    """Joining two ranges charges each partition the values of the other range, and both the hole between."""
+    values = _values_of(spark, {"P": (1, 3, 6, 8, 9, 13), "Q": (11, 12)})
+    steps = workload.uniform(spark, 1, 13)
+    made = directory.literal(spark, [(8, 9), (11, 12)])
+    return compaction.penalties(compaction.stats(made, gaps.with_mass(values, steps), steps)).drop("range_id")
+
+
 # Extensions
 
 
