@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import hashlib
 import re
+from bisect import bisect_right
 from collections import Counter
 from collections.abc import Iterator
 
@@ -83,25 +84,52 @@ def base_spans(text: str) -> list[Span]:
     return [(s, e, KINDS[k]) for s, k, e in sorted(out)]
 
 
-def _word(raw: str) -> str:
-    return _DIGIT.sub("0", raw.strip(_TRIM).lower())
-
-
-def _before(text: str, at: int) -> tuple[str, str]:
-    """The last two words before a place, as the words of the whole text are cut; empty where there are none."""
-    head = text[max(0, at - 200) : at].split()
-    if head and not text[at - 1].isspace():
-        own = head.pop()
-        if own.strip(_TRIM):  # a cue glued to the span, such as ``id=``
-            head.append(own.strip(_TRIM + "=-/"))
-    words = [w for w in map(_word, head[-4:]) if w]
-    return (words[-2] if len(words) > 1 else "", words[-1] if words else "")
-
-
-def patterns_at(text: str, at: int) -> list[str]:
-    """Keys of the patterns of a place: its last word, and its last two words."""
-    a, b = _before(text, at)
-    return [p for p in (b, f"{a} {b}" if a else "") if b and p]
+def _word(raw: str, whole: int = 64) -> str:
+    """A word as patterns hold it; one longer than ``whole`` stands by a digest of all of it."""
+    word = _DIGIT.sub("0", raw.strip(_TRIM).lower())
+    return word if len(word) <= whole else hashlib.blake2b(word.encode("utf-8", "replace"), digest_size=16).hexdigest()
+
+
+class Places:
+    """The words before places of one text.  Words are cut once a text, so many places in one long word cost no more than its length."""
+
+    def __init__(self, text: str):
+        self.text = text
+        self.spans = [m.span() for m in _TOKEN.finditer(text)]
+        self.starts = [s for s, _ in self.spans]
+        self.known: dict[int, str] = {}
+
+    def word(self, i: int) -> str:
+        if i not in self.known:
+            self.known[i] = _word(self.text[slice(*self.spans[i])])
+        return self.known[i]
+
+    def glued(self, start: int, at: int) -> str:
+        """The letters and digits nearest before a place in its own word, such as ``id`` in ``id=``."""
+        end = at
+        while end > start and not self.text[end - 1].isalnum():
+            end -= 1
+        begin = end
+        while begin > start and self.text[begin - 1].isalnum():
+            begin -= 1
+        return _word(self.text[begin:end])
+
+    def before(self, at: int) -> tuple[str, str]:
+        """The last two words before a place among the four nearest; empty where there are none."""
+        own = bisect_right(self.starts, at) - 1
+        cue = self.glued(self.starts[own], at) if own >= 0 and self.starts[own] < at else ""
+        words = [cue] if cue else []
+        for i in range(own - 1, max(-1, own - 5), -1):
+            if len(words) == 2:
+                break
+            if w := self.word(i):
+                words.append(w)
+        return (words[1] if len(words) > 1 else "", words[0] if words else "")
+
+    def patterns(self, at: int) -> list[str]:
+        """Keys of the patterns of a place: its last word, and its last two words."""
+        a, b = self.before(at)
+        return [p for p in (b, f"{a} {b}" if a else "") if b and p]
 
 
 def candidates(text: str, taken: list[Span]) -> Iterator[tuple[int, int]]:
@@ -127,9 +155,10 @@ def mentions(docs: DataFrame) -> DataFrame:
                 if text and ("@" in text or _DIGIT.search(text)):
                     base = base_spans(text)
                     places = [(s, e, True) for s, e, _ in base] + [(s, e, False) for s, e in candidates(text, base)]
+                    words = Places(text)
                     for s, e, seed in places:
                         digest = hashlib.blake2b(text[s:e].encode("utf-8", "replace"), digest_size=12).hexdigest()
-                        out += [(p, digest, seed) for p in patterns_at(text, s)]
+                        out += [(p, digest, seed) for p in words.patterns(s)]
             columns = zip(*out, strict=True) if out else ((), (), ())
             yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(columns, (pa.string(), pa.string(), pa.bool_()), strict=True)], ["pattern", "instance", "seed"])
 
@@ -169,17 +198,19 @@ def places(docs: DataFrame, patterns: frozenset[str]) -> DataFrame:
 def learn_patterns(spark: SparkSession, docs: DataFrame, seeds: int = 3, confidence: float = 0.7, turns: int = 3, at_once: int = 100_000) -> list[str]:
     """Patterns with at least ``seeds`` different seeds and a final score of at least ``confidence``.
 
-    The corpus is scanned for the places of at most ``at_once`` patterns at a time.
+    The corpus is scanned for the places of about ``at_once`` patterns at a time, and the driver holds no more of them.
     """
     scratch = Scratch(spark, "pii")
     edges = scratch.put(mentions(docs).groupBy("pattern", "instance").agg(F.max("seed").alias("seed"), F.count(F.lit(1)).alias("times")), "edges")
     fit = scratch.put(edges.groupBy("pattern").agg(F.count_if("seed").alias("seeds"), F.sum("times").alias("times")).where(F.col("seeds") >= seeds), "patterns")
-    names = sorted(r["pattern"] for r in fit.select("pattern").toLocalIterator())
-    if not names:
+    n = fit.count()
+    if not n:
         return []
+    shares = -(-n // at_once)
     counted = None
-    for at in range(0, len(names), at_once):
-        part = places(docs, frozenset(names[at : at + at_once]))
+    for share in range(shares):
+        names = frozenset(r["pattern"] for r in fit.where(F.pmod(F.xxhash64("pattern"), F.lit(shares)) == share).select("pattern").toLocalIterator())
+        part = scratch.put(places(docs, names), f"places{share}")
         counted = part if counted is None else counted.union(part)
     # Places before anything that is no candidate count as bad ones.
     known = scratch.put(fit.join(counted, "pattern", "left").withColumn("all", F.greatest("times", F.coalesce("places", "times"))), "known")
@@ -197,7 +228,8 @@ def all_spans(text: str, patterns: frozenset[str]) -> tuple[list[Span], list[Spa
     base = base_spans(text)
     if not patterns:
         return base, base
-    new = [(s, e, FOUND) for s, e in candidates(text, base) if any(p in patterns for p in patterns_at(text, s))]
+    words = Places(text)
+    new = [(s, e, FOUND) for s, e in candidates(text, base) if any(p in patterns for p in words.patterns(s))]
     order = {k: i for i, k in enumerate((*KINDS, FOUND))}
     return base, sorted(base + new, key=lambda x: (x[0], order[x[2]], x[1]))
 

@@ -312,6 +312,61 @@ def test_bootstrapped_patterns_find_unseen_identifiers(spark):
     assert clean[0] == "please contact member <email> about it" and clean[100] == "and contact member <identifier> today" and clean[300] is None
 
 
+def brute_patterns(texts, seeds, confidence, turns):
+    """Pattern scores word by word in plain dictionaries; texts without cues glued to a span."""
+    edges, is_seed, places = {}, {}, {}
+    for text in texts:
+        words = [(m.start(), re.sub("[0-9]", "0", m.group().lower())) for m in re.finditer(r"\S+", text)]
+        keys = {s: [words[i - 1][1]] * (i > 0) + [f"{words[i - 2][1]} {words[i - 1][1]}"] * (i > 1) for i, (s, _) in enumerate(words)}
+        for i, (_, w) in enumerate(words):
+            for key in [w] + [f"{words[i - 1][1]} {w}"] * (i > 0):
+                places[key] = places.get(key, 0) + 1
+        base = brute_spans(text)
+        for s, e, seed in [(s, e, True) for s, e, _ in base] + [(s, e, False) for s, e in pii.candidates(text, base)]:
+            is_seed[text[s:e]] = is_seed.get(text[s:e], False) or seed
+            for key in keys[s]:
+                edges[key, text[s:e], seed] = edges.get((key, text[s:e], seed), 0) + 1
+    times, seeded = {}, {}
+    for (key, what, seed), n in edges.items():
+        times[key, what] = times.get((key, what), 0) + n
+        seeded.setdefault(key, set()).update([what] if seed else [])
+    live = {(k, w): n for (k, w), n in times.items() if len(seeded[k]) >= seeds}
+    good, score = {w: float(is_seed[w]) for _, w in live}, {}
+    for _ in range(turns):
+        score = {}
+        for (k, w), n in live.items():
+            score[k] = score.get(k, 0.0) + n * good[w]
+        score = {k: v / max(places.get(k, 0), sum(n for (x, _), n in live.items() if x == k)) for k, v in score.items()}
+        good = {w: 1.0 if is_seed[w] else float(np.mean([score[k] for k, x in live if x == w])) for w in good}
+    return sorted(k for k, v in score.items() if v >= confidence)
+
+
+@pytest.mark.parametrize("at_once", [100_000, 2])
+def test_pattern_scores_equal_brute_force(spark, at_once):
+    rng = random.Random(5)
+    cues = ["contact member", "the badge", "about 7 days", "call", "written to member"]
+    texts = []
+    for _ in range(150):
+        what = rng.choice([f"m{rng.randrange(40)}@example.com", f"10.1.2.{rng.randrange(30)}", f"AB-{rng.randrange(1000, 1040)}-Z", "nothing", f"{rng.randrange(100, 130)}"])
+        texts.append(f"{rng.choice(cues)} {what} {rng.choice(cues)} {rng.choice(['later', 'x9@example.org', 'K1234'])}")
+    docs = spark.createDataFrame([(t,) for t in texts], "text string")
+    for confidence in (0.3, 0.5, 0.7):
+        want = brute_patterns(texts, 3, confidence, 3)
+        assert pii.learn_patterns(spark, docs, confidence=confidence, at_once=at_once) == want
+    assert brute_patterns(texts, 3, 0.3, 3)
+
+
+def test_context_words_of_very_long_words():
+    long = "q" * 300_000
+    place = pii.Places(f"{long} ,, id=12345")
+    last, both = place.patterns(place.text.index("12345"))
+    assert last == "id" and len(both) == 35 and both.endswith(" id")
+    place = pii.Places(f"tail {long} 12345")
+    last, both = place.patterns(place.text.index("12345"))
+    assert len(last) == 32 and both == f"tail {last}"
+    assert pii.Places("12345").patterns(0) == [] and pii.Places(" ;; 12345").patterns(4) == []
+
+
 def test_language_and_toxicity_held_out(spark, sf_dir):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     lang = queries.op5_language(spark, "/root/testdata/sf0.01").where("held_out").join(docs.select("doc_id", "lang"), "doc_id").collect()
