@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from contextlib import contextmanager
 
 import numpy as np
@@ -38,6 +39,34 @@ def small_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
         spark.conf.set(key, before)
 
 
+# What operators keep in a worker process between tasks, by operator.
+kept: dict[str, dict] = {}
+
+
+def give_back(owner: str = "") -> None:
+    """Drop what other operators than ``owner`` kept, and return memory that is free to the system.
+
+    Worker processes live through all stages of an application, and allocators hold on to what a stage once needed.
+    """
+    for name, held in kept.items():
+        if name != owner:
+            held.clear()
+    pa.default_memory_pool().release_unused()
+    if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):  # glibc only
+        trim(0)
+
+
+def tidy(run: Callable, owner: str = "") -> Callable:
+    """``run``, a function over record batches, between two calls of ``give_back``."""
+
+    def tidied(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        give_back(owner)
+        yield from run(batches)
+        give_back(owner)
+
+    return tidied
+
+
 class Scratch:
     """Tables written to the shared folder; they cut lineage and survive a lost executor.
 

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_sample, text_chunks
+from .common import bounded_sample, give_back, text_chunks, tidy
 
 BUCKETS = 4096
 ORDERS = (1, 2, 3, 4)
@@ -127,7 +127,7 @@ def train(docs: DataFrame, sample: int = 3000) -> Model | None:
 
     known = docs.select("doc_id", F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang")).where("text is not null and lang is not null")
     rows = bounded_sample(known, sample, "doc_id", "text").select(F.xxhash64("doc_id", "text").alias("key"), "lang", "text")
-    got = rows.mapInArrow(run, "key long, lang string, shares binary").toArrow()
+    got = rows.mapInArrow(tidy(run), "key long, lang string, shares binary").toArrow()
     if not got.num_rows:
         return None
     # Rows go by a hash of their content, so the model does not depend on how the table is split.
@@ -173,6 +173,7 @@ def with_prediction(docs: DataFrame, model: Model | None, name: str) -> DataFram
                 names += [model.langs[k] if t else UND for k, t in zip(p.argmax(axis=1), few, strict=True)]
                 scores += [float(s) if t else 0.0 for s, t in zip(best, few, strict=True)]
                 good += [bool(t) and bool(s >= model.threshold) for s, t in zip(best, few, strict=True)]
+        give_back()
         return pa.StructArray.from_arrays([pa.array(names, pa.string()), pa.array(scores, pa.float64()), pa.array(good, pa.bool_())], ["lang_pred", "score", "accepted"])
 
     return docs.withColumn(name, predict(F.col("text").cast("string")))

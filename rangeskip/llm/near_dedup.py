@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, WordHasher, among, by_key, mix64, text_chunks
+from .common import Scratch, WordHasher, among, by_key, mix64, text_chunks, tidy
 
 K = 64  # retained values of a sketch
 POSTED_FROM = 32  # lowest values that can be posted
@@ -124,7 +124,7 @@ def sketches(docs: DataFrame, width: int = 4) -> DataFrame:
                     h2 = np.array([mix64(s ^ _TOP).sum(dtype=np.uint64) for s in sets], np.uint64).view(np.int64)
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("doc"), pa.array([len(s) for s in sets], pa.int64()), pa.array(h1), pa.array(h2), pa.array([s[:K].tobytes() for s in sets], pa.binary())], ["doc_id", "doc", "n_shingles", "h1", "h2", "sketch"])
 
-    return docs.select("doc_id", "doc", "text").mapInArrow(run, "doc_id long, doc long, n_shingles long, h1 long, h2 long, sketch binary")
+    return docs.select("doc_id", "doc", "text").mapInArrow(tidy(run), "doc_id long, doc long, n_shingles long, h1 long, h2 long, sketch binary")
 
 
 def _matrix(column: pd.Series) -> np.ndarray:
@@ -182,7 +182,7 @@ def _posted(classes: DataFrame, slots: np.ndarray, counts: np.ndarray, percent:
             if docs.size:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(values).view(np.int64)), pa.array(np.repeat(docs, counts)), pa.array(np.repeat(sizes, counts))], ["v", "doc", "n"])
 
-    return classes.select("doc", "n", "sketch").mapInArrow(run, "v long, doc long, n long")
+    return classes.select("doc", "n", "sketch").mapInArrow(tidy(run), "v long, doc long, n long")
 
 
 def _with_both(pairs: DataFrame, held: DataFrame, x: str, scratch: Scratch, repeats: bool = False, spread: int = 64) -> DataFrame:
@@ -237,7 +237,7 @@ def _confirmed(pairs: DataFrame, base: DataFrame, scratch: Scratch, width: int,
                     keep[at + i] = 100 * common >= percent * (len(x) + len(y) - common) > 0
             yield batch.select(["a", "b"]).filter(pa.array(keep))
 
-    return _with_both(pairs, base, "text", scratch, repeats=True).mapInArrow(run, "a long, b long")
+    return _with_both(pairs, base, "text", scratch, repeats=True).mapInArrow(tidy(run), "a long, b long")
 
 
 def components(links: DataFrame, scratch: Scratch, name: str, one_task: int = 1_000_000, most: int = 200) -> DataFrame:
@@ -338,7 +338,7 @@ def _links_in_blocks(long_lists: DataFrame, base: DataFrame, scratch: Scratch, w
     members = scratch.put(by_key(groups, mixed, "v", groups.count()), "members")
     docs = members.select("doc").distinct()
     wanted = among(base.select("doc", "text"), "doc", docs).join(docs, "doc", "left_semi").dropDuplicates(["doc"])
-    sets = wanted.mapInArrow(to_sets, "doc long, shingles binary")
+    sets = wanted.mapInArrow(tidy(to_sets), "doc long, shingles binary")
     own = members.withColumn("blocks", F.ceil(F.col("size") / F.lit(BLOCK)).cast("long")).withColumn("mine", F.pmod(F.xxhash64("doc"), F.col("blocks")))
     other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("with")
     dealt = own.select("v", "doc", "component", "resident", "mine", other).select("v", "doc", "component", "resident", "mine", F.least("mine", "with").alias("i"), F.greatest("mine", "with").alias("j"))
@@ -449,4 +449,4 @@ def _value_counts(classes: DataFrame) -> DataFrame:
         slots = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(slots), pa.array(total[slots])], ["slot", "c"])
 
-    return classes.select("sketch").mapInArrow(run, "slot long, c long").groupBy("slot").agg(F.sum("c").alias("c"))
+    return classes.select("sketch").mapInArrow(tidy(run), "slot long, c long").groupBy("slot").agg(F.sum("c").alias("c"))

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, texts_of
+from .common import Scratch, give_back, texts_of, tidy
 
 # The kinds in their order, and the formats that define them.
 KINDS = ("email", "ip", "card", "phone")
@@ -162,7 +162,7 @@ def mentions(docs: DataFrame) -> DataFrame:
             columns = zip(*out, strict=True) if out else ((), (), ())
             yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(columns, (pa.string(), pa.string(), pa.bool_()), strict=True)], ["pattern", "instance", "seed"])
 
-    return docs.select(F.col("text").cast("string").alias("text")).mapInArrow(run, "pattern string, instance string, seed boolean")
+    return docs.select(F.col("text").cast("string").alias("text")).mapInArrow(tidy(run), "pattern string, instance string, seed boolean")
 
 
 def places(docs: DataFrame, patterns: frozenset[str]) -> DataFrame:
@@ -192,7 +192,7 @@ def places(docs: DataFrame, patterns: frozenset[str]) -> DataFrame:
                             total[pair] += 1
         yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.string()), pa.array(list(total.values()), pa.int64())], ["pattern", "places"])
 
-    return docs.select(F.col("text").cast("string").alias("text")).mapInArrow(run, "pattern string, places long").groupBy("pattern").agg(F.sum("places").alias("places"))
+    return docs.select(F.col("text").cast("string").alias("text")).mapInArrow(tidy(run), "pattern string, places long").groupBy("pattern").agg(F.sum("places").alias("places"))
 
 
 def learn_patterns(spark: SparkSession, docs: DataFrame, seeds: int = 3, confidence: float = 0.7, turns: int = 3, at_once: int = 100_000) -> list[str]:
@@ -248,7 +248,7 @@ def find(docs: DataFrame, patterns: list[str]) -> DataFrame:
             out = [[{"start": s, "end": e, "kind": k, "base": k != FOUND} for s, e, k in all_spans(t or "", known)[1]] for t in texts_of(batch)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(out, kind)], ["doc_id", "spans"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, spans array<struct<start:bigint,end:bigint,kind:string,base:boolean>>")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(tidy(run), "doc_id long, spans array<struct<start:bigint,end:bigint,kind:string,base:boolean>>")
 
 
 def digest(found: DataFrame) -> DataFrame:
@@ -280,6 +280,7 @@ def redacted(docs: DataFrame, patterns: list[str]) -> DataFrame:
         out = []
         for at in range(0, len(column), 256):
             out.append(pa.array([_redact(t, known) if t else t for t in column.slice(at, 256).to_pylist()], pa.string()))
+        give_back()
         return pa.concat_arrays(out) if out else pa.array([], pa.string())
 
     return docs.withColumn("text", clean(F.col("text").cast("string")))

@@ -28,6 +28,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import kept, tidy
+
 # What the tokenizer's patterns count as white space.
 _BLANK = re.compile("[\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]+")
 _ODD = re.compile("[\x1c-\x1f]")  # str.split() cuts there, the tokenizer does not
@@ -198,7 +200,7 @@ class ChunkTokenizer:
         return [np.frombuffer(b"".join(map(known.__getitem__, own)), np.uint16) for own in cut]
 
 
-_shared: dict[str, ChunkTokenizer] = {}
+_shared: dict[str, ChunkTokenizer] = kept.setdefault("tokens", {})
 
 
 def tokenizer_of(path: str, remembered: int = REMEMBERED) -> ChunkTokenizer:
@@ -320,7 +322,7 @@ def pack_binary(docs: DataFrame, path: str | None = None, length: int = 2048, en
             yield from flush()
 
     schema = "sequence_id long, ids binary, n_ids int, cu_seqlens array<int>, position_resets array<int>, doc_ids array<long>, pieces array<int>, starts array<long>"
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(tidy(run, "tokens"), schema)
 
 
 def matrix(rows: list, length: int = 2048, fill: int = 0) -> tuple[np.ndarray, np.ndarray]:
@@ -355,4 +357,4 @@ def token_pieces(docs: DataFrame, path: str | None = None, length: int = 2048, e
             n = len(out[0])
             yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int32() if i == 1 else pa.int64()) for i, c in enumerate(out)), pa.array(np.full(n, task), pa.int64())], ["doc_id", "piece", "start", "length", "ids_crc32", "place", "task"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long, place long, task long")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(tidy(run, "tokens"), "doc_id long, piece int, start long, length long, ids_crc32 long, place long, task long")

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_sample
+from .common import bounded_sample, tidy
 
 # Seed words, second-person words, and look-alike characters.
 SEED = frozenset("idiot idiots stupid moron morons loser losers scum trash pathetic worthless disgusting clown clowns dumb fool fools jerk garbage vermin filth shut hate ugly".split())
@@ -242,4 +242,4 @@ def score(docs: DataFrame, lexicon: Lexicon, trees: Trees) -> DataFrame:
                 out[at : at + len(x)] = trees.score(x)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(out)], ["doc_id", "score"])
 
-    return docs.select("doc_id", F.col("text").cast("string").alias("text")).mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, score double")
+    return docs.select("doc_id", F.col("text").cast("string").alias("text")).mapInArrow(tidy(run), f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, score double")
