@@ -3,6 +3,7 @@
 Each stage takes (spark, docs, sf_dir), ``docs`` being what the stage before it kept, written as Parquet and read again.  All but the
 last return the columns of ``docs``.  Rows are told apart by a hash of their id and text, never by the id alone, so rows that repeat an id or have
 none are judged each by its own text; no stage reads columns but doc_id and text, and those that it does not change stay as they are.
+Stages that pass whole texts through Python write what they return, in small Arrow batches, which bounds the memory of executors.
 """
 
 from __future__ import annotations
@@ -20,7 +21,8 @@ KEY = "__row_key"
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose language is identified with enough confidence."""
     model = langid.train(docs)
-    return langid.with_prediction(docs, model, "__found").where("__found.accepted").select(*docs.columns)
+    found = langid.with_prediction(docs, model, "__found").where("__found.accepted").select(*docs.columns)
+    return Scratch(spark, "language").put(found, "accepted")
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -52,7 +54,7 @@ def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     clean = pii.redacted(docs, pii.learn_patterns(spark, docs))
     if "n_chars" in docs.columns:
         clean = clean.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
-    return clean.select(*docs.columns)
+    return Scratch(spark, "private").put(clean.select(*docs.columns), "clean")
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
