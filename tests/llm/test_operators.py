@@ -592,3 +592,37 @@ def test_hot_keys_and_hubs_lose_no_row(spark):
     pairs = spark.range(1, 700).select(F.when(F.col("id") < 600, F.lit(0)).otherwise(F.col("id") - 1).alias("b"), F.col("id").alias("a"))
     both = near_dedup._with_both(pairs, held.union(held), "text", Scratch(spark, "test"), repeats=True).collect()
     assert len(both) == 699 and all((r["xa"], r["xb"]) == (f"t{r['a']}", f"t{r['b']}") for r in both)
+
+
+def test_chance_lists_shuffle_no_sketches(spark, monkeypatch):
+    """Documents that share passages by chance meet in many lists; sketches and sets are fetched only for those that can be similar."""
+    rng = random.Random(11)
+    phrases = [" ".join(f"p{i}x{j}" for j in range(12)) for i in range(60)]
+    rows = [(i, " ".join(x for p in rng.sample(phrases, 8) for x in (p, f"own{rng.randrange(10**9)}"))) for i in range(600)]
+    rows += [(1000 + i, rows[i][1] + " one more") for i in range(5)]
+    fetched, plain, blocks = {}, near_dedup._with_both, near_dedup._links_in_blocks
+
+    def with_both(pairs, held, x, *args, **kwargs):
+        fetched[x] = fetched.get(x, 0) + pairs.count()
+        return plain(pairs, held, x, *args, **kwargs)
+
+    def in_blocks(long_lists, *args):
+        fetched["blocks"] = long_lists.select("doc").distinct().count()
+        return blocks(long_lists, *args)
+
+    monkeypatch.setattr(near_dedup, "_with_both", with_both)
+    monkeypatch.setattr(near_dedup, "_links_in_blocks", in_blocks)
+    got = near_dedup.near_duplicates(spark, spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {r["doc_id"]: r["component_id"] for r in got} == {i: i - 1000 if i >= 1000 else i for i, _ in rows}
+    assert fetched["sketch"] + fetched["blocks"] < 50
+
+
+def test_marks_tell_similar_sets():
+    rng = np.random.default_rng(4)
+    for n in (5, 40, 400):
+        for _ in range(200):
+            union = rng.integers(0, 2**64, n, dtype=np.uint64)
+            side = n // 10
+            x, y, z = near_dedup.marks([union[side:], union[: n - side], rng.integers(0, 2**64, n, dtype=np.uint64)])
+            assert np.bitwise_count(x ^ y).sum() <= near_dedup.most_unlike(80)
+    assert near_dedup.marks([union[:0], union])[0].tolist() == [0, 0] and near_dedup.most_unlike(100) == 0
