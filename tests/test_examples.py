@@ -359,3 +359,17 @@ def test_flagship_lists_only_kept_folders(spark, sf_dir):
     kept = scan.pruned(table, ("between", 300, 302), "o_orderkey", built)
     plan = kept._jdf.queryExecution().executedPlan().toString()
     assert "PartitionFilters: [part_id" in plan and built.survivors(("between", 300, 302)).count() < table.select("part_id").distinct().count()
+
+
+def test_adaptive_filter_leaves_the_log_to_the_executors(spark, monkeypatch):
+    """No row of the log reaches the driver, and the filter splits where the log's empty mass is."""
+    from pyspark.sql.classic.dataframe import DataFrame
+
+    values = spark.createDataFrame([("P", v) for v in (0, 1, 2, 63)] + [("Q", 5)], "part_id string, v long")
+    log = spark.range(3000).select(F.col("id").alias("pred_id"), F.lit(40).cast("long").alias("lo"), F.lit(47).cast("long").alias("hi"))
+    fetched, plain = [], DataFrame.collect
+    monkeypatch.setattr(DataFrame, "collect", lambda self: fetched.append(plain(self)) or fetched[-1])
+    made = baselines.adaptive_filter(values, log, leaves=3)
+    assert all(len(x) < 10 for x in fetched)
+    assert sorted(map(tuple, plain(made))) == [("P", 0, 31, True), ("P", 32, 47, False), ("P", 48, 63, True), ("Q", 5, 5, True)]
+    assert baselines.adaptive_filter(values.limit(0), log).count() == 0
