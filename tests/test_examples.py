@@ -373,3 +373,16 @@ def test_adaptive_filter_leaves_the_log_to_the_executors(spark, monkeypatch):
     assert all(len(x) < 10 for x in fetched)
     assert sorted(map(tuple, plain(made))) == [("P", 0, 31, True), ("P", 32, 47, False), ("P", 48, 63, True), ("Q", 5, 5, True)]
     assert baselines.adaptive_filter(values.limit(0), log).count() == 0
+
+
+def test_equal_predicates_are_counted_by_classes(spark):
+    log = spark.createDataFrame([(1, 0, 3), (2, 0, 3), (3, 0, 3), (4, 9, 9), (5, 9, 9), (5, 0, 3), (6, 0, 3), (6, 9, 9)], "pred_id long, lo long, hi long")
+    made = workload.classes(log)
+    weights = made.select("pred_id", "weight").distinct()
+    assert sorted(map(tuple, weights.collect())) == [(1, 3), (4, 1), (5, 2)]
+    exact = spark.createDataFrame([(1, "P"), (1, "Q"), (4, "P")], "pred_id long, part_id string")
+    kept = exact.where("part_id = 'P'").union(spark.createDataFrame([(5, "Q")], exact.schema))
+    assert measures.false_negatives_of_classes(kept, exact, weights).collect()[0][0] == 3
+    assert measures.false_negatives_of_classes(exact, exact, weights).collect()[0][0] == 0
+    sets = [x.groupBy("pred_id").agg(F.collect_set("part_id").alias(n)) for x, n in ((kept, "kept"), (exact, "hit"))]
+    assert tuple(measures.rates_of_classes(*sets, weights, 2).collect()[0])[:4] == (12, 6, 5, 2)
