@@ -44,3 +44,13 @@ def test_imports_without_training_data_operators(tmp_path):
     shutil.copy(root / "__spark_entry__.py", tmp_path)
     out = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()), any(n[:2] == 'op' and n[2].isdigit() for n in e.queries()))"], cwd=tmp_path, env={"PATH": "", "PYTHONPATH": ""}, capture_output=True, text=True)
     assert out.stdout.split() == [str(len(set(core.QUERIES) | set(surface.QUERIES) | set(entry.streams.QUERIES))), "False"], out.stderr
+
+
+@pytest.mark.parametrize(("name", "table"), [("example_popularity", "orders")])
+def test_examples_read_a_given_table(spark, sf_dir, monkeypatch, name, table):
+    from pyspark.sql.classic.dataframe import DataFrame
+    from pyspark.sql.readwriter import DataFrameReader
+
+    asked, plain = [], DataFrameReader.parquet
+    monkeypatch.setattr(DataFrameReader, "parquet", lambda self, *paths, **options: asked.extend(paths) or plain(self, *paths, **options))
+    assert isinstance(entry.queries()[name](spark, sf_dir), DataFrame) and f"{sf_dir}/{table}.parquet" in asked
