@@ -46,7 +46,7 @@ def test_imports_without_training_data_operators(tmp_path):
     assert out.stdout.split() == [str(len(set(core.QUERIES) | set(surface.QUERIES) | set(entry.streams.QUERIES))), "False"], out.stderr
 
 
-@pytest.mark.parametrize(("name", "table"), [("example_popularity", "orders"), ("example_split", "lineitem"), ("example_cuts", "lineitem"), ("example_merge", "lineitem")])
+@pytest.mark.parametrize(("name", "table"), [("example_popularity", "orders"), ("example_split", "lineitem"), ("example_cuts", "lineitem"), ("example_merge", "lineitem"), ("example_encoding", "orders")])
 def test_examples_read_a_given_table(spark, sf_dir, monkeypatch, name, table):
     from pyspark.sql.classic.dataframe import DataFrame
     from pyspark.sql.readwriter import DataFrameReader
