@@ -386,3 +386,22 @@ def test_equal_predicates_are_counted_by_classes(spark):
     assert measures.false_negatives_of_classes(exact, exact, weights).collect()[0][0] == 0
     sets = [x.groupBy("pred_id").agg(F.collect_set("part_id").alias(n)) for x, n in ((kept, "kept"), (exact, "hit"))]
     assert tuple(measures.rates_of_classes(*sets, weights, 2).collect()[0])[:4] == (12, 6, 5, 2)
+
+
+def test_groups_share_one_mass(spark):
+    """Groups built from one stored mass of the whole column are what each group's own build makes."""
+    rng = random.Random(8)
+    values = spark.createDataFrame(sorted({(f"{g}{p}", rng.randrange(40 * g, 40 * g + 300)) for g in (1, 2) for p in "ab" for _ in range(12)}), "part_id string, v long")
+    log = spark.createDataFrame([(i, lo, lo + i % 9, None) for i in range(40) for lo in [rng.randrange(400)]], "pred_id long, lo long, hi long, ts timestamp")
+    group = F.substring("part_id", 1, 1)
+    popularity, calls = workload.popularity, []
+    workload.popularity = lambda *a: calls.append(a) or popularity(*a)
+    try:
+        built = index.build_groups(values, group, log, 3, 9)
+    finally:
+        workload.popularity = popularity
+    assert len(calls) == 1
+    for g, i in built.items():
+        own = index.from_values(values.where(group == g), log, 3, i.m)
+        assert sorted(map(tuple, i.directory.collect())) == sorted(map(tuple, own.directory.collect()))
+        assert sorted(map(repr, i.signatures.collect())) == sorted(map(repr, own.signatures.collect()))
