@@ -1,8 +1,10 @@
 """The training-data operators against brute force, exact round trips and held-out accuracy, on small fixtures."""
 
 import hashlib
+import os
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -626,3 +628,61 @@ def test_marks_tell_similar_sets():
             x, y, z = near_dedup.marks([union[side:], union[: n - side], rng.integers(0, 2**64, n, dtype=np.uint64)])
             assert np.bitwise_count(x ^ y).sum() <= near_dedup.most_unlike(80)
     assert near_dedup.marks([union[:0], union])[0].tolist() == [0, 0] and near_dedup.most_unlike(100) == 0
+
+
+def shuffled(spark):
+    """Bytes of the shuffle files on disk."""
+    files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles().mkString("\n").split("\n")
+    return sum(os.path.getsize(x) for x in files if re.search(r"shuffle_.*\.data$", x) and os.path.exists(x))
+
+
+def test_stored_tables_leave_no_shuffle_files(spark):
+    from rangeskip.llm.common import Scratch
+
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before, setting = shuffled(spark), spark.conf.get(key)
+    made = spark.range(200_000).repartition(5, "id")
+    table = Scratch(spark, "test").put(made, "rows")
+    assert table.count() == 200_000 and spark.conf.get(key) == setting
+    for _ in range(50):  # files go soon after the job, not within it
+        if shuffled(spark) - before < 100_000:
+            break
+        time.sleep(0.2)
+    assert shuffled(spark) - before < 100_000
+    assert Scratch(spark, "test").put(made, "rows").count() == 200_000
+
+
+def test_stages_store_keys_not_texts(spark, sf_dir):
+    import corpus_pipeline
+    from rangeskip.llm import common
+
+    docs, sizes, plain = spark.read.parquet(f"{sf_dir}/documents.parquet"), {}, common.Scratch.put
+
+    def put(self, df, name):
+        sizes[name] = df.schema.names
+        return plain(self, df, name)
+
+    with pytest.MonkeyPatch.context() as patch:
+        patch.setattr(common.Scratch, "put", put)
+        kept = corpus_pipeline.language(spark, docs, sf_dir)
+        corpus_pipeline.near_duplicates(spark, kept, sf_dir).count()
+    assert sizes and not [name for name, columns in sizes.items() if "text" in columns]
+
+
+def test_blocks_shuffle_only_their_own_texts(spark):
+    from rangeskip.llm.common import Scratch
+
+    rng = random.Random(5)
+    texts = [" ".join(f"w{rng.randrange(10**6)}" for _ in range(200)) for _ in range(3000)]
+    texts[1:90] = [texts[0] + f" x{i}" for i in range(1, 90)]
+    base = Scratch(spark, "test").put(spark.createDataFrame(list(enumerate(texts)), "doc long, text string"), "base")
+    lists = Scratch(spark, "test").put(spark.range(90).select(F.lit(7).cast("long").alias("v"), F.col("id").alias("doc"), F.lit(200).cast("long").alias("n"), F.lit(90).cast("long").alias("size"), F.col("id").alias("component")), "lists")
+    links = near_dedup._links_in_blocks(lists, base, Scratch(spark, "test"), 4, 80)
+    before, threshold = shuffled(spark), spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", -1)
+    try:
+        got = links.collect()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", threshold)
+    assert len(got) == 89 and {x for r in got for x in (r["a"], r["b"])} == set(range(90))
+    assert shuffled(spark) - before < sum(map(len, texts)) / 4
