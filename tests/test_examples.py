@@ -7,7 +7,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from rangeskip import baselines, compaction, directory, gaps, index, layout, measures, ordinals, scan, signatures, subranges, workload
+from rangeskip import baselines, cases, compaction, directory, gaps, index, layout, measures, ordinals, queries, scan, signatures, subranges, workload
 from rangeskip.plans import lookup, ordered
 
 FIVE = [(1, 4), (6, 8), (10, 12), (13, 14), (15, 16)]
@@ -405,3 +405,59 @@ def test_groups_share_one_mass(spark):
         own = index.from_values(values.where(group == g), log, 3, i.m)
         assert sorted(map(tuple, i.directory.collect())) == sorted(map(tuple, own.directory.collect()))
         assert sorted(map(repr, i.signatures.collect())) == sorted(map(repr, own.signatures.collect()))
+
+
+def test_logs_are_not_broadcast(spark, tmp_path):
+    """Stored arrays are so small in their files that Spark would send a whole log through the driver."""
+
+    def held(name, *columns):
+        spark.range(2000).select(*columns).write.parquet(f"{tmp_path}/{name}")
+        return spark.read.parquet(f"{tmp_path}/{name}")
+
+    def plan(df):
+        return df._jdf.queryExecution().executedPlan().toString()
+
+    pred = F.col("id").alias("pred_id")
+    sets = held("kept", pred, F.array(F.lit("P")).alias("kept")), held("hit", pred, F.array(F.lit("P"), F.lit("Q")).alias("hit"))
+    rates = measures.rates_of_classes(*sets, held("weights", pred, F.lit(1).cast("long").alias("weight")), 3)
+    assert "Broadcast" not in plan(rates)
+    assert tuple(rates.collect()[0])[:4] == (6000, 2000, 2000, 0)
+    sigs = spark.createDataFrame([("P", [1]), ("Q", [2])], "part_id string, words array<long>")
+    kept = signatures.kept_sets(sigs, held("asked", pred, F.array(F.col("id") % 3).alias("words")))
+    assert "BroadcastHashJoin" not in plan(kept)
+    assert kept.groupBy("kept").count().count() == 2
+    values = spark.createDataFrame([("P", 5), ("P", 900), ("Q", 1999)], "part_id string, v long")
+    log = held("log", pred, F.col("id").alias("lo"), (F.col("id") + 1).alias("hi"))
+    shuffled, broadcast = baselines.exact_hits(values, log, most_rows=0), baselines.exact_hits(values, log)
+    assert "Broadcast" not in plan(shuffled)
+    assert "Broadcast" in plan(broadcast)
+    assert sorted(map(tuple, shuffled.collect())) == sorted(map(tuple, broadcast.collect())) == [(4, "P"), (5, "P"), (899, "P"), (900, "P"), (1998, "Q"), (1999, "Q")]
+
+
+def test_methods_are_compared_one_at_a_time(spark, sf_dir, monkeypatch):
+    """The 21 rates are no plan of 21 methods, the value sets are made once, and two methods' rates equal brute force."""
+    plain, made = cases.Case.values, []
+    monkeypatch.setattr(cases.Case, "values", lambda self, *a: made.append(self.table) or plain(self, *a))
+    out = queries.QUERIES["method_comparison"](spark, sf_dir)
+    assert made == ["events"]
+    assert not any(x in out._jdf.queryExecution().executedPlan().toString() for x in ("Join", "Union", "Exchange", "Aggregate"))
+    got = {(r["log"], r["method"]): (r["rate"], r["rate_of_kept"]) for r in out.collect()}
+    assert len(got) == 21
+    events = [tuple(r) for r in spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", "user_id", F.date_format("ts", "yyyy-MM-dd"), F.round(F.col("value") * 100).cast("long")).collect()]
+    parts = {p: {v for *_, q, v in events if q == p} for p in {e[2] for e in events}}
+    low, high = min(e[3] for e in events), max(e[3] for e in events)
+    width, domain = high - low + 1, high + 1
+    ranges = [(low + i * width // 64, low + (i + 1) * width // 64 - 1) for i in range(64)]
+    active = {p: [r for r in ranges if any(r[0] <= v <= r[1] for v in vs)] for p, vs in parts.items()}
+    for kind in ("hot", "point"):
+        first = {"hot": lambda i: domain * 3 // 10 + i * 37 % (domain // 10), "point": lambda i: i * 7919 % domain}[kind]
+        asked = [(first(i), first(i) + (user % 20 if kind == "hot" else 0)) for i, user, *_ in events]
+        hit = {(i, p) for i, (lo, hi) in enumerate(asked) for p, vs in parts.items() if any(lo <= v <= hi for v in vs)}
+        met = {i: [r for r in ranges if r[0] <= hi and r[1] >= lo] for i, (lo, hi) in enumerate(asked)}
+        kept = {
+            "minmax": {(i, p) for i, (lo, hi) in enumerate(asked) for p, vs in parts.items() if lo <= max(vs) and hi >= min(vs)},
+            "width64": {(i, p) for i in met for p in parts if any(r in active[p] for r in met[i])},
+        }
+        for method, pairs in kept.items():
+            false = len(pairs - hit)
+            assert got[kind, method] == (round(false / (len(asked) * len(parts) - len(hit)), 6), round(false / len(pairs), 6))
